@@ -1,10 +1,14 @@
 """Registered queries of this subpackage, and their SQL where SQL can say the same."""
 from __future__ import annotations
 
-from . import line_dedup, nbsvm
+from . import line_dedup, nbsvm, toxicity
 from .base import table
 
 
+def op2_toxicity(spark, sf_dir):
+    return toxicity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_quality(spark, sf_dir):
     return nbsvm.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -31,5 +35,5 @@ SELECT doc_id, count(*) AS n_lines, count(*) FILTER (lost) AS n_dropped,
 FROM marked GROUP BY doc_id
 """
 
-QUERIES = {"op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
+QUERIES = {"op2_toxicity": op2_toxicity, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
 ORACLE_SQL = {"op10_line_dedup": OP10_SQL}
