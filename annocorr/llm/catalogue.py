@@ -1,7 +1,7 @@
 """Registered queries of this subpackage, and their SQL where SQL can say the same."""
 from __future__ import annotations
 
-from . import line_dedup, nbsvm, toxicity
+from . import line_dedup, nbsvm, ngram_join, toxicity
 from .base import table
 
 
@@ -9,6 +9,10 @@ def op2_toxicity(spark, sf_dir):
     return toxicity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op6_ngram_jaccard(spark, sf_dir):
+    return ngram_join.digest(table(spark, sf_dir, "documents"))
+
+
 def op9_quality(spark, sf_dir):
     return nbsvm.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -35,5 +39,25 @@ SELECT doc_id, count(*) AS n_lines, count(*) FILTER (lost) AS n_dropped,
 FROM marked GROUP BY doc_id
 """
 
-QUERIES = {"op2_toxicity": op2_toxicity, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
-ORACLE_SQL = {"op10_line_dedup": OP10_SQL}
+OP6_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+    '[^\x20\x09-\x0D]+') AS l FROM documents
+), s AS (
+  SELECT DISTINCT doc_id, CASE WHEN len(l) < 3 THEN array_to_string(l, ' ') ELSE array_to_string(l[i : i + 2], ' ') END AS g
+  FROM w, unnest(generate_series(1, greatest(len(l) - 2, 1))) AS x(i) WHERE len(l) > 0
+), n AS (
+  SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id
+), pairs AS (
+  SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS i FROM s x JOIN s y ON x.g = y.g AND x.doc_id <> y.doc_id GROUP BY 1, 2
+), links AS (
+  SELECT a, b FROM pairs JOIN n na ON na.doc_id = a JOIN n nb ON nb.doc_id = b WHERE 100 * i >= 90 * (na.n + nb.n - i)
+), reach AS (
+  SELECT doc_id AS a, doc_id AS b FROM documents UNION SELECT reach.a, links.b FROM reach JOIN links ON reach.b = links.a
+)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, r.c AS component_id
+FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a, min(b) AS c FROM reach GROUP BY a) r ON r.a = d.doc_id
+"""
+
+QUERIES = {"op2_toxicity": op2_toxicity, "op6_ngram_jaccard": op6_ngram_jaccard, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
+ORACLE_SQL = {"op6_ngram_jaccard": OP6_SQL, "op10_line_dedup": OP10_SQL}
