@@ -1,7 +1,7 @@
 """Registered queries of this subpackage, and their SQL where SQL can say the same."""
 from __future__ import annotations
 
-from . import line_dedup, mixing, nbsvm, ngram_join, packing, toxicity
+from . import ann_scan, hnsw_dedup, line_dedup, mixing, nbsvm, ngram_join, packing, toxicity
 from .base import table
 
 
@@ -9,6 +9,14 @@ def op2_toxicity(spark, sf_dir):
     return toxicity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op1_ann_scan(spark, sf_dir):
+    return ann_scan.digest(table(spark, sf_dir, "embeddings"))
+
+
+def op4_hnsw_near_dedup(spark, sf_dir):
+    return hnsw_dedup.digest(table(spark, sf_dir, "embeddings"))
+
+
 def op3_best_fit_packing(spark, sf_dir):
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
@@ -67,5 +75,5 @@ SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, r.c AS component_id
 FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a, min(b) AS c FROM reach GROUP BY a) r ON r.a = d.doc_id
 """
 
-QUERIES = {"op2_toxicity": op2_toxicity, "op3_best_fit_packing": op3_best_fit_packing, "op5_mixing": op5_mixing, "op6_ngram_jaccard": op6_ngram_jaccard, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
+QUERIES = {"op1_ann_scan": op1_ann_scan, "op4_hnsw_near_dedup": op4_hnsw_near_dedup, "op2_toxicity": op2_toxicity, "op3_best_fit_packing": op3_best_fit_packing, "op5_mixing": op5_mixing, "op6_ngram_jaccard": op6_ngram_jaccard, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
 ORACLE_SQL = {"op6_ngram_jaccard": OP6_SQL, "op10_line_dedup": OP10_SQL}
