@@ -1,7 +1,7 @@
 """Registered queries of this subpackage, and their SQL where SQL can say the same."""
 from __future__ import annotations
 
-from . import ann_scan, hnsw_dedup, line_dedup, mixing, nbsvm, ngram_join, packing, surrogates, toxicity
+from . import ann_scan, hnsw_dedup, line_dedup, mixing, nbsvm, ngram_join, packing, suffix_dedup, surrogates, toxicity
 from .base import table
 
 
@@ -29,6 +29,10 @@ def op6_ngram_jaccard(spark, sf_dir):
     return ngram_join.digest(table(spark, sf_dir, "documents"))
 
 
+def op7_suffix_dedup(spark, sf_dir):
+    return suffix_dedup.digest(table(spark, sf_dir, "documents"))
+
+
 def op8_pii_surrogates(spark, sf_dir):
     return surrogates.digest(table(spark, sf_dir, "documents"))
 
@@ -79,5 +83,5 @@ SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, r.c AS component_id
 FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT a, min(b) AS c FROM reach GROUP BY a) r ON r.a = d.doc_id
 """
 
-QUERIES = {"op1_ann_scan": op1_ann_scan, "op4_hnsw_near_dedup": op4_hnsw_near_dedup, "op2_toxicity": op2_toxicity, "op3_best_fit_packing": op3_best_fit_packing, "op5_mixing": op5_mixing, "op6_ngram_jaccard": op6_ngram_jaccard, "op8_pii_surrogates": op8_pii_surrogates, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
+QUERIES = {"op1_ann_scan": op1_ann_scan, "op4_hnsw_near_dedup": op4_hnsw_near_dedup, "op2_toxicity": op2_toxicity, "op3_best_fit_packing": op3_best_fit_packing, "op5_mixing": op5_mixing, "op6_ngram_jaccard": op6_ngram_jaccard, "op7_suffix_dedup": op7_suffix_dedup, "op8_pii_surrogates": op8_pii_surrogates, "op9_quality": op9_quality, "op10_line_dedup": op10_line_dedup}
 ORACLE_SQL = {"op6_ngram_jaccard": OP6_SQL, "op10_line_dedup": OP10_SQL}
