@@ -32,19 +32,19 @@ def add_annotation(spark, d):
     return alg.add_annotation(b.relation(spark, d).where("status = 'F' AND price_band >= 8"), value="check amount")
 
 
-@query("attach_cell", with_base(" SELECT tid, c AS col, 'link:http://example.org/a' AS ann, 'document' AS kind FROM o9, (VALUES ('priority'), ('segment')) v(c) WHERE nation = 'CHINA' AND status = 'P' UNION ALL SELECT NULL, 'price_band', 'banded by 50000', 'comment'"))
+@query("attach_cell", with_base(" SELECT tid, c AS col, 'link:http://example.org/a' AS ann, 'document' AS kind FROM o9, (VALUES ('priority'), ('segment')) v(c) WHERE nation = 'NATION_18' AND status = 'P' UNION ALL SELECT NULL, 'price_band', 'banded by 50000', 'comment'"))
 def attach_cell(spark, d):
-    cells = alg.add_annotation(b.relation(spark, d).where("nation = 'CHINA' AND status = 'P'"), link="http://example.org/a", columns=["priority", "segment"])
+    cells = alg.add_annotation(b.relation(spark, d).where("nation = 'NATION_18' AND status = 'P'"), link="http://example.org/a", columns=["priority", "segment"])
     return cells.unionByName(alg.annotate_column(spark, "price_band", "banded by 50000"))
 
 
 KIND = "CASE WHEN ann LIKE 'pub:%' OR ann LIKE 'ref:%' THEN 'document' WHEN ann LIKE 'flag:%' THEN 'image' ELSE 'comment' END"
 
 
-@query("view_annotations", with_base(f" SELECT {KIND} AS kind, ann, count(*) AS n FROM att WHERE tid IN (SELECT tid FROM o9 WHERE nation = 'FRANCE' AND price_band = 1) GROUP BY 1, 2"))
+@query("view_annotations", with_base(f" SELECT {KIND} AS kind, ann, count(*) AS n FROM att WHERE tid IN (SELECT tid FROM o9 WHERE nation = 'NATION_6' AND price_band = 1) GROUP BY 1, 2"))
 def view_annotations(spark, d):
     a = b.att(spark, d).select("tid", F.lit(None).cast("string").alias("col"), "ann", F.expr(KIND).alias("kind"))
-    return alg.view_annotations(a, b.relation(spark, d).where("nation = 'FRANCE' AND price_band = 1"))
+    return alg.view_annotations(a, b.relation(spark, d).where("nation = 'NATION_6' AND price_band = 1"))
 
 
 ANNS = "coalesce((SELECT string_agg(ann, '|' ORDER BY ann) FROM (SELECT DISTINCT ann FROM att a WHERE a.tid = o9.tid)), '')"
@@ -54,9 +54,9 @@ def _framed(spark, d):
     return alg.AnnotatedFrame.of(b.relation(spark, d).select("tid", "status", "nation", "segment", "price_band"), b.att(spark, d))
 
 
-@query("prop_filter", with_base(" SELECT o9.tid, status, coalesce(string_agg(DISTINCT ann, '|' ORDER BY ann), '') AS anns FROM o9 LEFT JOIN att USING (tid) WHERE nation = 'PERU' AND price_band = 2 GROUP BY 1, 2"))
+@query("prop_filter", with_base(" SELECT o9.tid, status, coalesce(string_agg(DISTINCT ann, '|' ORDER BY ann), '') AS anns FROM o9 LEFT JOIN att USING (tid) WHERE nation = 'NATION_17' AND price_band = 2 GROUP BY 1, 2"))
 def prop_filter(spark, d):
-    return _framed(spark, d).filter("nation = 'PERU' AND price_band = 2").select("tid", "status").flat()
+    return _framed(spark, d).filter("nation = 'NATION_17' AND price_band = 2").select("tid", "status").flat()
 
 
 @query("prop_project", with_base(" SELECT o9.tid, nation, coalesce(string_agg(DISTINCT ann, '|' ORDER BY ann), '') AS anns FROM o9 LEFT JOIN (SELECT tid, ann FROM att WHERE ann LIKE 'pub:%' UNION ALL SELECT tid, 'nation cell' FROM o9 WHERE price_band = 0) c USING (tid) WHERE status = 'P' GROUP BY 1, 2"))
@@ -322,14 +322,14 @@ def classify_keyword(spark, d):
 
 @query("accuracy_by_iter")
 def accuracy_by_iter(spark, d):
-    return g.refine(b.comments(spark, d).select("text", "true_class"))[1]
+    return g.refine(b.comments(spark, d).select("text", "true_class"), alpha=20, target=2.0)[1]
 
 
 @query("accuracy_by_iter_quality")
 def accuracy_by_iter_quality(spark, d):
     """Second classifier workload: documents with their quality label as the verifier."""
     docs = table(spark, d, "documents").join(table(spark, d, "labels"), "doc_id")
-    return g.refine(docs.select(F.substring("text", 1, 2000).alias("text"), F.col("quality").cast("string").alias("true_class")), beta=20, algo="lr")[1]
+    return g.refine(docs.select(F.substring("text", 1, 2000).alias("text"), F.col("quality").cast("string").alias("true_class")), beta=20, target=2.0)[1]
 
 
 @query("generalized_attachments", with_base(" SELECT tid, ann FROM gatt", GATT_SQL))
@@ -397,9 +397,9 @@ def missing_attachments(spark, d):
     return b.recommendations(spark, d)
 
 
-@query("search_missing_rule", with_base(" SELECT tid, 'pub:CHINA:BUILDING' AS ann FROM o9 WHERE nation = 'CHINA' AND segment = 'BUILDING' AND tid NOT IN (SELECT tid FROM att WHERE ann = 'pub:CHINA:BUILDING')"))
+@query("search_missing_rule", with_base(" SELECT tid, 'pub:NATION_18:BUILDING' AS ann FROM o9 WHERE nation = 'NATION_18' AND segment = 'BUILDING' AND tid NOT IN (SELECT tid FROM att WHERE ann = 'pub:NATION_18:BUILDING')"))
 def search_missing_rule(spark, d):
-    return rec.search_missing(b.relation(spark, d), b.att(spark, d), "nation:CHINA&segment:BUILDING", "pub:CHINA:BUILDING")
+    return rec.search_missing(b.relation(spark, d), b.att(spark, d), "nation:NATION_18&segment:BUILDING", "pub:NATION_18:BUILDING")
 
 
 def _decided(spark, d):
