@@ -84,7 +84,7 @@ def filing_keys(s: np.ndarray, tiles: Tiles) -> np.ndarray:
             for cut in range(CUTS):
                 v = s if cut == 0 else np.sort(mix(s + np.uint64(cut)))
                 edge = np.searchsorted(((v >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32), np.arange(parts + 1, dtype=np.uint64))
-                total = np.concatenate(([0], np.cumsum(mix(v), dtype=np.uint64))).astype(np.uint64)
+                total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(mix(v), dtype=np.uint64)))
                 full = edge[1:] > edge[:-1]
                 enough = parts - int(full.sum()) < parts - k
                 use = full if enough or cut < CUTS - 1 else np.ones(parts, bool)
