@@ -27,7 +27,7 @@ from pyspark.sql import types as T
 from .base import Words, durable, mix, runs_of
 from .graph import components
 
-MAP_BITS, CUTS = 512, 3
+MAP_BITS, CUTS, RUN_ROWS = 512, 3, 2000
 
 
 def shingle_sets(texts: pa.Array, n: int):
@@ -43,10 +43,10 @@ def shingle_sets(texts: pa.Array, n: int):
             if hi - lo >= n:
                 yield np.unique(roll[lo : hi - n + 1])
             elif hi > lo:
-                x = np.uint64(hi - lo)
+                x = np.array([hi - lo], np.uint64)
                 for y in h[lo:hi]:
-                    x = mix(np.array([x * np.uint64(0x100000001B3) + y], np.uint64))[0]
-                yield np.array([x], np.uint64)
+                    x = mix(x * np.uint64(0x100000001B3) + y)
+                yield x
             else:
                 yield np.zeros(0, np.uint64)
 
@@ -103,33 +103,78 @@ def bitmap(s: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """(id, n_shingles, k1, k2, m0..m7, keys) of each row with an id; k1, k2 name the set."""
+    """(id, n_shingles, k1, k2, m0..m7, keys, met_keys, met_hubs) of each row with an id; k1, k2 name the set.
+
+    Keys are combined within a run of rows before any shuffle: of equal sets the smallest id files, and of the sets
+    under one key the smallest id files it (``keys``), while the others note it as met there.
+    """
     names = ["id", "n_shingles", "k1", "k2", *(f"m{i}" for i in range(MAP_BITS // 64))]
 
+    def lists(owner: np.ndarray, values: np.ndarray, rows: int) -> pa.ListArray:
+        order = np.argsort(owner, kind="stable")
+        offsets = np.concatenate(([0], np.cumsum(np.bincount(owner, minlength=rows)))).astype(np.int32)
+        return pa.ListArray.from_arrays(pa.array(offsets), pa.array(values[order]))
+
     def run(batches):
         tiles = Tiles(num, den)
         for b in batches:
-            ids = b.column("doc_id").to_pylist()
-            at, size = 0, 2000
+            ids = np.asarray(b.column("doc_id"))
             sets = shingle_sets(b.column("text"), n)
-            while at < len(ids):
-                rows, keys = [], []
-                for i in ids[at : at + size]:
+            for at in range(0, len(ids), RUN_ROWS):
+                own_ids = ids[at : at + RUN_ROWS]
+                rows, filer, keys = [], {}, {}
+                for k, i in enumerate(own_ids.tolist()):
                     s = next(sets)
                     own = (0, i) if not len(s) else (int(mix(s).sum(dtype=np.uint64).view(np.int64)), int(mix(s ^ np.uint64(0x5555)).sum(dtype=np.uint64).view(np.int64)))
                     rows.append([i, len(s), *own, *bitmap(s).tolist()])
-                    keys.append(filing_keys(s, tiles).view(np.int64))
-                at += size
+                    if len(s) and ((*own, len(s)) not in filer or i < own_ids[filer[*own, len(s)]]):
+                        filer[*own, len(s)] = k
+                        keys[own] = filing_keys(s, tiles).view(np.int64)
+                who = list(filer.items())
+                owner = np.repeat([k for _, k in who], [len(keys[o[:2]]) for o, _ in who]).astype(np.int64)
+                key = np.concatenate([np.zeros(0, np.int64), *(keys[o[:2]] for o, _ in who)])
+                order = np.lexsort((own_ids[owner], key))
+                owner, key = owner[order], key[order]
+                first = np.concatenate(([True], key[1:] != key[:-1]))[: len(key)]
+                hub = own_ids[owner[np.flatnonzero(first)]][np.cumsum(first) - 1] if len(key) else own_ids[:0]
                 cols = [pa.array(c, pa.int64()) for c in zip(*rows)]
-                offsets = np.concatenate(([0], np.cumsum([len(k) for k in keys]))).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([*cols, pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(keys)))], [*names, "keys"])
+                yield pa.RecordBatch.from_arrays([*cols, lists(owner[first], key[first], len(rows)), lists(owner[~first], key[~first], len(rows)), lists(owner[~first], hub[~first], len(rows))], [*names, "keys", "met_keys", "met_hubs"])
 
     given = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return given.mapInArrow(run, ", ".join(f"{c} long" for c in names) + ", keys array<long>")
+    return given.mapInArrow(run, ", ".join(f"{c} long" for c in names) + ", keys array<long>, met_keys array<long>, met_hubs array<long>")
+
+
+def meetings(sketch: DataFrame) -> DataFrame:
+    """(key, hub, id): the sets under each key that more than one set files; hub is the smallest id there.
+
+    One shuffle of (key, id), sorted and read as a stream that holds one row back.
+    """
+
+    def run(batches):
+        held = None
+        for b in batches:
+            key, i = np.asarray(b.column("key")), np.asarray(b.column("id"))
+            if not len(key):
+                continue
+            if held is not None:
+                key, i = np.concatenate(([held[0]], key)), np.concatenate(([held[1]], i))
+            new = np.concatenate(([True], key[1:] != key[:-1]))
+            group = np.cumsum(new) - 1
+            hub = i[new][group]
+            shared = np.bincount(group)[group] > 1
+            held = key[-1], hub[-1]
+            yield pa.RecordBatch.from_arrays([pa.array(x[shared], pa.int64()) for x in (key, hub, i)], ["key", "hub", "id"])
+
+    filed = sketch.select(F.explode("keys").alias("key"), "id").repartition("key").sortWithinPartitions("key", "id")
+    near = sketch.select(F.explode(F.arrays_zip("met_keys", "met_hubs")).alias("m"), "id").select(F.col("m.met_keys").alias("key"), F.col("m.met_hubs").alias("hub"), "id")
+    return filed.mapInArrow(run, "key long, hub long, id long").unionByName(near)
 
 
-def exact_links(pairs: DataFrame, docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """Of (a, b), the pairs whose sets link. Sets are built again for the rows in question only."""
+def exact_links(pairs: DataFrame, docs: DataFrame, n: int, num: int, den: int, known: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """Of (a, b), the pairs whose sets link, and (id, s): the sets built so far.
+
+    Sets are built for the rows in question only, and not again where ``known`` has them.
+    """
 
     def run(batches):
         for b in batches:
@@ -152,10 +197,13 @@ def exact_links(pairs: DataFrame, docs: DataFrame, n: int, num: int, den: int) -
         return pa.array(out, pa.bool_())
 
     asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+    if known is not None:
+        asked = asked.join(known.select("id"), "id", "left_anti")
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(asked, "id", "left_semi")
     sets = durable(texts.mapInArrow(run, "id long, s binary"), "sets")
+    sets = sets if known is None else known.unionByName(sets)
     full = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
-    return full.where(linked("sa", "sb")).select("a", "b").distinct()
+    return full.where(linked("sa", "sb")).select("a", "b").distinct(), sets
 
 
 def _may_link(x: str, y: str, num: int, den: int):
@@ -170,20 +218,20 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     """(doc_id, n_shingles, component_id), one row per row of ``docs``."""
     sketch = durable(sketches(docs, n, num, den), "sketches")
     maps = [f"m{i}" for i in range(MAP_BITS // 64)]
-    filed = sketch.select("id", "k1", F.explode("keys").alias("key"))
-    shared = durable(
-        filed.groupBy("key").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi"), F.min("id").alias("hub")).where("lo <> hi").select("key", "hub"), "shared-keys"
-    )
-    # One row per key and set: copies fall together before the shuffle.
-    met = durable(filed.join(shared, "key").groupBy("key", "hub", "k1").agg(F.min("id").alias("id")), "meetings")
+    met = durable(meetings(sketch), "meetings")
     classes = durable(sketch.groupBy("k1", "k2", "n_shingles").agg(F.min("id").alias("rep")), "classes")
-    facts = durable(sketch.drop("keys").join(met.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]).select("id", "n_shingles", *maps), "facts")
+    members = met.select("key", "id").unionByName(met.select("key", F.col("hub").alias("id")))
+    facts = durable(sketch.select("id", "n_shingles", *maps).join(members.select("id").distinct(), "id", "left_semi").distinct(), "facts")
+
+    built: list[DataFrame] = []
 
     def tested(pairs: DataFrame, name: str) -> DataFrame:
         p = durable(pairs.distinct(), f"{name}-pairs")
         x, y = facts.alias("x"), facts.alias("y")
         ok = p.alias("p").join(x, F.col("p.a") == F.col("x.id")).join(y, F.col("p.b") == F.col("y.id")).where(_may_link("x", "y", num, den))
-        return durable(exact_links(durable(ok.select("p.a", "p.b"), f"{name}-bounded"), docs, n, num, den), f"{name}-links")
+        links, sets = exact_links(durable(ok.select("p.a", "p.b").distinct(), f"{name}-bounded"), docs, n, num, den, *built[-1:])
+        built.append(sets)
+        return durable(links, f"{name}-links")
 
     def labelled(rows: DataFrame, comp: DataFrame, column: str, name: str) -> DataFrame:
         c = comp.select(F.col("node").alias(column), F.col("component").alias("_c"))
@@ -194,7 +242,7 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     hubs = labelled(labelled(met.where("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), comp, "a", "ca"), comp, "b", "cb")
     links = durable(links.unionByName(tested(hubs.where("ca <> cb").select("a", "b"), "hub")), "links")
     comp = durable(components(links), "components")
-    own = durable(labelled(met.select("key", "id"), comp, "id", "c"), "owned")
+    own = durable(labelled(members.distinct(), comp, "id", "c"), "owned")
     mixed = durable(own.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("key"), "mixed-keys")
     open_ = durable(own.join(mixed, "key").join(facts, "id"), "open")
     across = open_.alias("x").join(
