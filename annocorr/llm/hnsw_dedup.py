@@ -152,7 +152,7 @@ def shard_links(own_ids, own, mult, ask_ids, ask, threshold: float, recall: floa
     return count, edges
 
 
-def near_duplicates(rows: DataFrame, threshold: float = 0.98, shard_rows: int = 1500, ask_rows: int = 4000, pivots_per_label: int = 64, max_pivots: int = 16_384,
+def near_duplicates(rows: DataFrame, threshold: float = 0.98, shard_rows: int = 8192, ask_rows: int = 8192, pivots_per_label: int = 64, max_pivots: int = 16_384,
                     recall: float = 0.999, id_col: str = "vec_id", vector: str = "embedding", label: str = "label") -> DataFrame:
     """(vec_id, n_links, component_id, kept), one row per row."""
     spark = rows.sparkSession
