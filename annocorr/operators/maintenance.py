@@ -71,15 +71,16 @@ def _add(stored: DataFrame, gained: DataFrame, keys: list[str]) -> DataFrame:
 def count_pairs(txn: DataFrame, att: DataFrame, wanted: DataFrame) -> DataFrame:
     """(ann, pattern, n): tuples with the annotation that hold each wanted data pattern."""
     wanted = durable(wanted.select("ann", "pattern").distinct(), "wanted-pairs")
-    longest = wanted.agg(F.max(F.size("pattern"))).first()[0] or 0
-    held = att.join(m.small(wanted.select("ann").distinct()), "ann", "left_semi")
+    seen = wanted.agg(F.max(F.size("pattern")), F.count(F.lit(1))).first()
+    longest, hint = seen[0] or 0, F.broadcast if seen[1] <= m.BROADCAST_ROWS else lambda x: x
+    held = att.join(hint(wanted.select("ann").distinct()), "ann", "left_semi")
     rows, found = txn.join(held, "tid").select("tid", "ann", F.array().cast("array<string>").alias("pattern"), F.col("items").alias("rest")), None
     for k in range(1, longest + 1):
-        prefix = durable(wanted.where(F.size("pattern") >= k).select("ann", F.slice("pattern", 1, k).alias("pattern")).distinct(), "pair-prefixes")
-        rows = m._grow(rows, ["ann"]).join(m.small(prefix), ["ann", "pattern"], "left_semi")
-        whole = rows.groupBy("ann", "pattern").agg(F.count(F.lit(1)).alias("n")).join(m.small(wanted), ["ann", "pattern"], "left_semi")
+        prefix = wanted.where(F.size("pattern") >= k).select("ann", F.slice("pattern", 1, k).alias("pattern")).distinct()
+        rows = m._grow(rows, ["ann"]).join(hint(prefix), ["ann", "pattern"], "left_semi")
+        whole = rows.groupBy("ann", "pattern").agg(F.count(F.lit(1)).alias("n")).join(hint(wanted), ["ann", "pattern"], "left_semi")
         found = whole if found is None else found.unionByName(whole)
-    return durable(found, "pair-counts") if found is not None else wanted.select("ann", "pattern", F.lit(0).cast("long").alias("n")).where("false")
+    return wanted.select("ann", "pattern", F.lit(0).cast("long").alias("n")).where("false") if found is None else found
 
 
 def _border(stored: DataFrame, gained: DataFrame, fresh: DataFrame, count_old, keys: list[str]) -> DataFrame:

@@ -114,15 +114,15 @@ def frequent_data_patterns(txn: DataFrame, total: int, limit: Fraction = SUPPORT
 def count_patterns(txn: DataFrame, wanted: DataFrame, items: str = "items") -> DataFrame:
     """(pattern, n): tuples that hold each wanted pattern. One pass per length, growing only along wanted prefixes."""
     wanted = durable(wanted.select("pattern").distinct(), "wanted")
-    longest = wanted.agg(F.max(F.size("pattern"))).first()[0] or 0
+    seen = wanted.agg(F.max(F.size("pattern")), F.count(F.lit(1))).first()
+    longest, hint = seen[0] or 0, F.broadcast if seen[1] <= BROADCAST_ROWS else lambda x: x  # prefixes are no more than patterns, level by level
     rows, found = txn.select("tid", F.array().cast("array<string>").alias("pattern"), F.col(items).alias("rest")), None
     for k in range(1, longest + 1):
-        prefix = durable(wanted.where(F.size("pattern") >= k).select(F.slice("pattern", 1, k).alias("pattern")).distinct(), "prefixes")
-        rows = _grow(rows, []).join(small(prefix), "pattern", "left_semi")
-        whole = rows.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).join(small(wanted), "pattern", "left_semi")
+        prefix = wanted.where(F.size("pattern") >= k).select(F.slice("pattern", 1, k).alias("pattern")).distinct()
+        rows = _grow(rows, []).join(hint(prefix), "pattern", "left_semi")
+        whole = rows.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).join(hint(wanted), "pattern", "left_semi")
         found = whole if found is None else found.unionByName(whole)
-    empty = wanted.select("pattern", F.lit(0).cast("long").alias("n")).where("false")
-    return empty if found is None else durable(found, "counts")
+    return wanted.select("pattern", F.lit(0).cast("long").alias("n")).where("false") if found is None else found
 
 
 def text(pattern):
