@@ -8,7 +8,7 @@ anchor string has several classes, one span of each is read and its suffixes are
 extension by binary search over prefix polynomial hashes, and a merge sort orders the suffixes to the right of the anchor
 and, mirrored, those to the left. Common extensions of neighbours, checked byte by byte against collisions, tell for
 every window position which classes agree. Anchors with more than ``most_classes`` classes are sorted in pieces, and
-their windows are matched across pieces by digest, so no task holds an unbounded group.
+their windows are matched across pieces by digest, so no task holds more than about 12 MB of one group.
 
 Defined cases: null is the empty text; matches never cross documents; rows that repeat are documents, so all their long
 text is removed (as every copy is found "anywhere else").
@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import functools
 import hashlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -87,8 +88,7 @@ class Suffixes:
         self.mid = (starts - np.array(s)).tolist()
         self.right, self.left = [width + x for x in e], [-x for x in s]
         data = np.frombuffer(self.raw, np.uint8)
-        self.c = prefix_hash(data.astype(np.uint64) + np.uint64(1)).tolist()
-        self.inv = powers(len(data) + 1)[1][: len(data) + 1]
+        self.c = array("Q", prefix_hash(data.astype(np.uint64) + np.uint64(1)).tobytes())
 
     def _same(self, i: int, j: int, n: int, back: bool) -> bool:
         a, b = (self.mid[i] - n, self.mid[j] - n) if back else (self.mid[i], self.mid[j])
@@ -208,7 +208,7 @@ def class_repeats(spans: DataFrame, width: int) -> DataFrame:
     return spans.mapInArrow(run, "d long, t long, x int, lo int, hi int, digest binary")
 
 
-def covered(docs: DataFrame, width: int = 400, most_classes: int = 512) -> DataFrame:
+def covered(docs: DataFrame, width: int = 400, most_classes: int = 16_384) -> DataFrame:
     """(d, t, cuts): for each document with repeated bytes the intervals (start, end) that repeated windows cover."""
     found = durable(anchor_table(docs, width), "anchors")
     shared = found.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h")
