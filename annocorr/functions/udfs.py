@@ -1,13 +1,18 @@
 """User functions, one of each kind, each equal to a built-in form."""
 from __future__ import annotations
 
+import sys
+
 import pandas as pd
-from pyspark.sql import functions as F
+from pyspark import cloudpickle
 from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from ..sources.fixtures import CLASSES
 
+# Travel by value, so executors need no copy of this package.
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
+
 _WORDS = [w for _, _, ws in CLASSES.values() for w in ws]
 
 
