@@ -8,9 +8,9 @@ per part, and linked sets meet under a key. Parts hold several shingles, so a pa
 brings no meeting by itself. Where more of a set's parts are empty than must agree, it files keys under a second and
 third cut, the last with its empty parts; hence no link is lost.
 
-Sets that meet are compared in three rounds: each with the smallest set it meets; with every smallest set under its
-keys while they are in different components; and, for keys that still hold several components, all pairs across
-components. A pair goes to the exact intersection only if the bit counts of its 512-bit maps allow the link. So copies
+Sets that meet are compared in rounds: each with the smallest set it meets; with every smallest set under its keys
+while they are in different components; with a set drawn anew for each key that still holds several components; and,
+for keys where that leaves several, all pairs across components. A pair goes to the exact intersection only if the bit counts of its 512-bit maps allow the link. So copies
 are never expanded into all pairs, and every link between components is tested.
 
 Defined cases: rows without words have ``n_shingles`` 0 and link with nothing; rows that share an id are one node; a
@@ -28,6 +28,8 @@ from .base import Words, durable, mix, runs_of
 from .graph import components
 
 MAP_BITS, CUTS, RUN_ROWS = 512, 3, 2000
+#: Rounds in which each key that holds several components draws a set that the others are compared with.
+DRAWN_HUBS = 2
 
 
 def shingle_sets(texts: pa.Array, n: int):
@@ -220,8 +222,8 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     maps = [f"m{i}" for i in range(MAP_BITS // 64)]
     met = durable(meetings(sketch), "meetings")
     classes = durable(sketch.groupBy("k1", "k2", "n_shingles").agg(F.min("id").alias("rep")), "classes")
-    members = met.select("key", "id").unionByName(met.select("key", F.col("hub").alias("id")))
-    facts = durable(sketch.select("id", "n_shingles", *maps).join(members.select("id").distinct(), "id", "left_semi").distinct(), "facts")
+    pairs = durable(met.where("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), "hub-pairs")
+    facts = durable(sketch.select("id", "n_shingles", *maps).join(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi").distinct(), "facts")
 
     built: list[DataFrame] = []
 
@@ -237,14 +239,30 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
         c = comp.select(F.col("node").alias(column), F.col("component").alias("_c"))
         return rows.join(c, column, "left").withColumn(name, F.coalesce("_c", column)).drop("_c")
 
-    links = tested(met.where("id <> hub").groupBy(F.col("id").alias("b")).agg(F.min("hub").alias("a")).select("a", "b"), "nearest")
+    def apart(rows: DataFrame, comp: DataFrame) -> DataFrame:
+        return labelled(labelled(rows, comp, "a", "ca"), comp, "b", "cb").where("ca <> cb").select("a", "b")
+
+    links = tested(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), "nearest")
     comp = durable(components(links), "components")
-    hubs = labelled(labelled(met.where("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), comp, "a", "ca"), comp, "b", "cb")
-    links = durable(links.unionByName(tested(hubs.where("ca <> cb").select("a", "b"), "hub")), "links")
+    second = durable(apart(pairs, comp), "second")
+    links = durable(links.unionByName(tested(second, "hub")), "links")
     comp = durable(components(links), "components")
-    own = durable(labelled(members.distinct(), comp, "id", "c"), "owned")
-    mixed = durable(own.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("key"), "mixed-keys")
-    open_ = durable(own.join(mixed, "key").join(facts, "id"), "open")
+    # A key holds several components exactly where one of its sets stands apart from its hub.
+    split = durable(apart(second, comp).select(F.col("a").alias("hub"), F.col("b").alias("id")), "split")
+    mixed = durable(met.join(split, ["hub", "id"], "left_semi").select("key").distinct(), "mixed-keys")
+    open_ = met.join(mixed, "key", "left_semi").select("key", F.explode(F.array("hub", "id")).alias("id")).distinct()
+    open_ = durable(open_, "open")
+    for salt in range(DRAWN_HUBS):
+        if open_.isEmpty():
+            break
+        own = durable(labelled(open_, comp, "id", "c"), "owned")
+        drawn = own.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(salt), "key", "id").alias("h"), "id", "c")).alias("x"), F.min("c").alias("lo"), F.max("c").alias("hi"))
+        drawn = durable(drawn.where("lo <> hi").select("key", F.col("x.id").alias("hub"), F.col("x.c").alias("ch")), "drawn-hubs")
+        asked = own.join(drawn, "key").where("c <> ch").select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"))
+        open_ = own.join(drawn, "key", "left_semi").select("key", "id")
+        links = durable(links.unionByName(tested(asked, "drawn")), "links")
+        comp = durable(components(links), "components")
+    open_ = durable(labelled(open_, comp, "id", "c").join(facts, "id"), "open")
     across = open_.alias("x").join(
         open_.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.c") != F.col("y.c")) & _may_link("x", "y", num, den)
     )
