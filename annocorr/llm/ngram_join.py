@@ -9,8 +9,8 @@ brings no meeting by itself. Where more of a set's parts are empty than must agr
 third cut, the last with its empty parts; hence no link is lost.
 
 Sets that meet are compared in rounds: each with the smallest set it meets; with every smallest set under its keys
-while they are in different components; with a set drawn anew for each key that still holds several components; and,
-for keys where that leaves several, all pairs across components. A pair goes to the exact intersection only if the bit counts of its 512-bit maps allow the link. So copies
+while they are in different components; with a set drawn anew among those of a hub (the smallest set of some key)
+that are still in several components; and, for hubs where that leaves several, all pairs across components. A pair goes to the exact intersection only if the bit counts of its 512-bit maps allow the link. So copies
 are never expanded into all pairs, and every link between components is tested.
 
 Defined cases: rows without words have ``n_shingles`` 0 and link with nothing; rows that share an id are one node; a
@@ -28,8 +28,8 @@ from .base import Words, durable, mix, runs_of
 from .graph import components
 
 MAP_BITS, CUTS, RUN_ROWS = 512, 3, 2000
-#: Rounds in which each key that holds several components draws a set that the others are compared with.
-DRAWN_HUBS = 2
+#: Rounds in which each hub whose sets are in several components draws one of them, with which the others are compared.
+DRAWN_HUBS = 3
 
 
 def shingle_sets(texts: pa.Array, n: int):
@@ -147,9 +147,10 @@ def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
 
 
 def meetings(sketch: DataFrame) -> DataFrame:
-    """(key, hub, id): the sets under each key that more than one set files; hub is the smallest id there.
+    """(hub, id), distinct: every set that meets others under a key, with the smallest id filed there.
 
-    One shuffle of (key, id), sorted and read as a stream that holds one row back.
+    One shuffle of (key, id), sorted and read as a stream that holds one row back. Sets combined within a run stand
+    with the set that filed for them and, through it, with the hub of their key.
     """
 
     def run(batches):
@@ -169,7 +170,9 @@ def meetings(sketch: DataFrame) -> DataFrame:
 
     filed = sketch.select(F.explode("keys").alias("key"), "id").repartition("key").sortWithinPartitions("key", "id")
     near = sketch.select(F.explode(F.arrays_zip("met_keys", "met_hubs")).alias("m"), "id").select(F.col("m.met_keys").alias("key"), F.col("m.met_hubs").alias("hub"), "id")
-    return filed.mapInArrow(run, "key long, hub long, id long").unionByName(near)
+    met = durable(filed.mapInArrow(run, "key long, hub long, id long"), "meetings")
+    lifted = near.join(met.select("key", F.col("hub").alias("top"), F.col("id").alias("hub")), ["key", "hub"]).select(F.col("top").alias("hub"), "id")
+    return met.select("hub", "id").unionByName(near.select("hub", "id")).unionByName(lifted).where("hub <> id").distinct()
 
 
 def exact_links(pairs: DataFrame, docs: DataFrame, n: int, num: int, den: int, known: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
@@ -220,9 +223,8 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     """(doc_id, n_shingles, component_id), one row per row of ``docs``."""
     sketch = durable(sketches(docs, n, num, den), "sketches")
     maps = [f"m{i}" for i in range(MAP_BITS // 64)]
-    met = durable(meetings(sketch), "meetings")
+    pairs = durable(meetings(sketch).select(F.col("hub").alias("a"), F.col("id").alias("b")), "hub-pairs")
     classes = durable(sketch.groupBy("k1", "k2", "n_shingles").agg(F.min("id").alias("rep")), "classes")
-    pairs = durable(met.where("id <> hub").select(F.col("hub").alias("a"), F.col("id").alias("b")).distinct(), "hub-pairs")
     facts = durable(sketch.select("id", "n_shingles", *maps).join(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi").distinct(), "facts")
 
     built: list[DataFrame] = []
@@ -247,24 +249,19 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     second = durable(apart(pairs, comp), "second")
     links = durable(links.unionByName(tested(second, "hub")), "links")
     comp = durable(components(links), "components")
-    # A key holds several components exactly where one of its sets stands apart from its hub.
-    split = durable(apart(second, comp).select(F.col("a").alias("hub"), F.col("b").alias("id")), "split")
-    mixed = durable(met.join(split, ["hub", "id"], "left_semi").select("key").distinct(), "mixed-keys")
-    open_ = met.join(mixed, "key", "left_semi").select("key", F.explode(F.array("hub", "id")).alias("id")).distinct()
-    open_ = durable(open_, "open")
+    # All sets of a key stand with its hub, so what is left to compare are sets of one hub in different components.
+    open_ = pairs.select(F.col("a").alias("hub"), F.col("b").alias("id"))
     for salt in range(DRAWN_HUBS):
-        if open_.isEmpty():
-            break
         own = durable(labelled(open_, comp, "id", "c"), "owned")
-        drawn = own.groupBy("key").agg(F.min(F.struct(F.xxhash64(F.lit(salt), "key", "id").alias("h"), "id", "c")).alias("x"), F.min("c").alias("lo"), F.max("c").alias("hi"))
-        drawn = durable(drawn.where("lo <> hi").select("key", F.col("x.id").alias("hub"), F.col("x.c").alias("ch")), "drawn-hubs")
-        asked = own.join(drawn, "key").where("c <> ch").select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"))
-        open_ = own.join(drawn, "key", "left_semi").select("key", "id")
+        drawn = own.groupBy("hub").agg(F.min(F.struct(F.xxhash64(F.lit(salt), "hub", "id").alias("h"), "id", "c")).alias("x"), F.min("c").alias("lo"), F.max("c").alias("hi"))
+        drawn = durable(drawn.where("lo <> hi").select("hub", F.col("x.id").alias("other"), F.col("x.c").alias("co")), "drawn-hubs")
+        asked = own.join(drawn, "hub").where("c <> co").select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b"))
+        open_ = own.join(drawn, "hub", "left_semi").select("hub", "id")
         links = durable(links.unionByName(tested(asked, "drawn")), "links")
         comp = durable(components(links), "components")
     open_ = durable(labelled(open_, comp, "id", "c").join(facts, "id"), "open")
     across = open_.alias("x").join(
-        open_.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.c") != F.col("y.c")) & _may_link("x", "y", num, den)
+        open_.alias("y"), (F.col("x.hub") == F.col("y.hub")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.c") != F.col("y.c")) & _may_link("x", "y", num, den)
     )
     more = tested(across.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")), "across")
     comp = durable(components(links.unionByName(more)), "components")
