@@ -141,6 +141,7 @@ def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
                 hub = own_ids[owner[np.flatnonzero(first)]][np.cumsum(first) - 1] if len(key) else own_ids[:0]
                 cols = [pa.array(c, pa.int64()) for c in zip(*rows)]
                 yield pa.RecordBatch.from_arrays([*cols, lists(owner[first], key[first], len(rows)), lists(owner[~first], key[~first], len(rows)), lists(owner[~first], hub[~first], len(rows))], [*names, "keys", "met_keys", "met_hubs"])
+            pa.default_memory_pool().release_unused()
 
     given = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     return given.mapInArrow(run, ", ".join(f"{c} long" for c in names) + ", keys array<long>, met_keys array<long>, met_hubs array<long>")
