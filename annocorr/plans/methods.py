@@ -327,9 +327,9 @@ def accuracy_by_iter(spark, d):
 
 @query("accuracy_by_iter_quality")
 def accuracy_by_iter_quality(spark, d):
-    """Second classifier workload: documents with their quality label as the verifier."""
+    """Second classifier workload: documents, whole texts, with their quality label as the verifier."""
     docs = table(spark, d, "documents").join(table(spark, d, "labels"), "doc_id")
-    return g.refine(docs.select(F.substring("text", 1, 2000).alias("text"), F.col("quality").cast("string").alias("true_class")), beta=20, target=2.0)[1]
+    return g.refine(docs.select("text", F.col("quality").cast("string").alias("true_class")), beta=20, target=2.0)[1]
 
 
 @query("generalized_attachments", with_base(" SELECT tid, ann FROM gatt", GATT_SQL))
