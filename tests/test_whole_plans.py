@@ -1,4 +1,8 @@
 """Registered queries read whole tables and whole texts."""
+import os
+
+import pytest
+
 from annocorr.plans import methods
 
 
@@ -11,3 +15,31 @@ def test_quality_rounds_read_whole_texts(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(methods.g, "refine", lambda anns, **_: (None, seen.append({tuple(r) for r in anns.collect()})))
     methods.accuracy_by_iter_quality(spark, str(tmp_path))
     assert seen == [{(docs[0][1], "1"), (docs[1][1], "1"), (docs[2][1], "0")}]
+
+
+def test_matchers_and_pairs_of_every_tuple(spark):
+    import duckdb
+
+    import __spark_entry__ as e
+    from annocorr.plans import base as b
+
+    d = "/root/testdata/sf0.001"
+    if not os.path.isdir(d):
+        pytest.skip("tables are not here")
+    con = duckdb.connect()
+    for t in ("region", "nation", "customer", "orders", "lineitem", "events"):
+        con.execute(f"create view {t} as select * from read_parquet('{d}/{t}.parquet')")
+    txn = [(r.tid, set(r["items"])) for r in b.txn(spark, d).collect()]
+    rules = [(r.rule_id, r.rhs, set(r.lhs.split("&"))) for r in b.interesting_grules(spark, d).where("kind = 'd2a'").collect()]
+    brute = sorted((t, i, a) for t, items in txn for i, a, lhs in rules if lhs <= items)
+    assert {t % 10 for t, _, _ in brute} == set(range(10))
+    made = {}
+    for name in ("match_indexed_all", "match_scan_all", "match_anchor_all", "join_theta_scan_match_all", "udtf_subsets_all"):
+        df = e.queries()[name](spark, d)
+        sql = con.sql(e.oracle_sql()[name])
+        made[name] = sorted(map(tuple, df.select(*sql.columns).collect()))
+        assert made[name] == sorted(sql.fetchall())
+    assert made["match_scan_all"] == made["match_anchor_all"] == made["match_indexed_all"] == brute
+    assert made["udtf_subsets_all"] == sorted(map(tuple, e.queries()["arr_explode_subsets"](spark, d).collect()))
+    old = {n: e.queries()[n](spark, d).count() for n in ("match_scan", "udtf_subsets")}
+    print("rows:", {k: len(v) for k, v in made.items()}, "batch:", old, "pairs:", sum(n for _, n in made["udtf_subsets_all"]), e.queries()["udtf_subsets"](spark, d).groupBy().sum("n").first()[0])
