@@ -1,12 +1,14 @@
-"""Embedding near-dedup: small-world graphs per shard, beams widened until recall audits pass, exact cosine, components.
+"""Embedding near-dedup: small-world graphs per shard, every query audited, exact cosine, components.
 
 Vectors compare within their label only. Equal vectors fall together first. A label's vectors are dealt to the cell
 of the nearest of a few pivots (bounded number, broadcast after a size check), large cells are cut into shards of about
 ``shard_rows``. Two vectors within angle t of each other differ by at most t in their angle to any pivot, so a query
 need only see cells whose pivot is within 2t of its nearest; it asks every shard of those. A shard builds a
 hierarchical graph; a query descends, searches with a beam that doubles while its worst member is still within the
-threshold, and floods along links within the threshold. Before, the shard compares some queries with all its vectors
-and doubles the starting beam until ``recall`` of the true links is found. Links are verified by cosine in double
+threshold, and floods along links within the threshold. Then every query is audited: its products with all vectors of
+the shard are counted, block by block, and where the graph found fewer than the count the vectors counted take its
+place. So no link is lost, and a link counts at both its ends, whichever shards they are in. The audit is quadratic in
+the rows of a task (``shard_rows`` by ``ask_rows``), as matrix products. Links are verified by cosine in double
 precision. Tasks return counts and a spanning forest of their links, never all pairs.
 
 Defined cases: null label, null, zero or non-finite vectors link with nothing and stand alone; a null id stands alone
@@ -112,22 +114,12 @@ class Graph:
         return list(found)
 
 
-def shard_links(own_ids, own, mult, ask_ids, ask, threshold: float, recall: float, audits: int = 24):
+def shard_links(own_ids, own, mult, ask_ids, ask, threshold: float, beam: int = 16, block: int = 256):
     """For each query its number of linked vectors in the shard; a forest of the links."""
     slack = threshold - 1e-7
     unit = own / np.sqrt((own * own).sum(1))[:, None]
     q = ask / np.sqrt((ask * ask).sum(1))[:, None]
-    graph, beam = Graph(unit), 16
-    check = range(0, len(q), max(1, len(q) // audits))
-    while True:
-        hit = true = 0
-        for i in check:
-            want = set(np.flatnonzero(unit @ q[i] >= slack).tolist())
-            true += len(want)
-            hit += len(want & set(graph.within(q[i], slack, beam)))
-        if hit >= recall * true or beam >= len(unit):
-            break
-        beam *= 2
+    graph = Graph(unit)
     parent: dict[int, int] = {}
 
     def root(i: int) -> int:
@@ -137,7 +129,13 @@ def shard_links(own_ids, own, mult, ask_ids, ask, threshold: float, recall: floa
 
     count, edges = np.zeros(len(q), np.int64), []
     for i in range(len(q)):
+        if i % block == 0:
+            near = q[i : i + block] @ unit.T >= slack
+            true = near.sum(1)
         got = np.array(graph.within(q[i], slack, beam), int)
+        # Products of the two ways may differ in the last bits; all of both are verified.
+        if len(got) != true[i % block] or not near[i % block, got].all():
+            got = np.union1d(got, np.flatnonzero(near[i % block]))
         if not len(got):
             continue
         # Verified on the given vectors: product over both lengths.
@@ -153,7 +151,7 @@ def shard_links(own_ids, own, mult, ask_ids, ask, threshold: float, recall: floa
 
 
 def near_duplicates(rows: DataFrame, threshold: float = 0.98, shard_rows: int = 8192, ask_rows: int = 8192, pivots_per_label: int = 64, max_pivots: int = 16_384,
-                    recall: float = 0.999, id_col: str = "vec_id", vector: str = "embedding", label: str = "label") -> DataFrame:
+                    id_col: str = "vec_id", vector: str = "embedding", label: str = "label") -> DataFrame:
     """(vec_id, n_links, component_id, kept), one row per row."""
     spark = rows.sparkSession
     given = rows.select(F.col(id_col).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"), F.concat_ws("/", F.col(label).cast("string"), F.size(vector).cast("string")).alias("g"), F.col(label).isNotNull().alias("_l"))
@@ -209,7 +207,7 @@ def near_duplicates(rows: DataFrame, threshold: float = 0.98, shard_rows: int =
         if own.num_rows and ask.num_rows:
             own, ask = own.sort_by("id"), ask.sort_by("id")
             ids = ask.column("id").to_pylist()
-            count, edges = shard_links(np.asarray(own.column("id")), matrix(own.column("v")), np.asarray(own.column("mult")), np.asarray(ask.column("id")), matrix(ask.column("v")), threshold, recall)
+            count, edges = shard_links(np.asarray(own.column("id")), matrix(own.column("v")), np.asarray(own.column("mult")), np.asarray(ask.column("id")), matrix(ask.column("v")), threshold)
             full = np.flatnonzero(count)
             a = [ids[i] for i in full] + [x for x, _ in edges]
             b = [None] * len(full) + [y for _, y in edges]
