@@ -5,7 +5,10 @@ names after a title. An entity's canonical form (case folded, digits only for nu
 so the same entity reads the same everywhere: digits become digits, letters letters of the same case, hex stays hex,
 card numbers keep their network digit and a valid check digit, addresses lie in reserved ranges, names keep title,
 gender and script. All entities of the corpus are checked: where two would share a surrogate, or one would equal a real
-entity, all but one are drawn again until none is left; only redrawn entities are joined back to the documents.
+entity, all but one are drawn again until none is left; only redrawn entities are joined back to the documents. Each
+redraw is from a larger space, so that it ends for every number of entities: names grow by a syllable, addresses and
+secrets by a character; IP addresses go to a larger reserved range, from the tenth redraw on to the IPv6 documentation
+range, and numbers and keys of fixed length grow by a character from then on.
 
 Entities are combined before the shuffle, so one address in a third of all rows is one row per task. Defined cases:
 null and empty texts come back as they are with 0 entities; rows that repeat get the same surrogates.
@@ -93,19 +96,24 @@ def _letters(seed: Column, value: Column) -> Column:
     return F.array_join(_let(hexa, lambda x: F.transform(F.split(value, ""), lambda c, i: one(c, i, x))), "")
 
 
+def _tail(seed: Column, char: str, n: Column) -> Column:
+    """``n`` more characters of the class of ``char``."""
+    return _letters(F.concat(seed, F.lit("tail")), F.repeat(F.lit(char), n))
+
+
 def _luhn(body: Column) -> Column:
     """Check digit of a number without one."""
     return F.pmod(10 - _luhn_sum(body, 1) % 10, F.lit(10)).cast("string")
 
 
-def _name(seed: Column, m: Column) -> Column:
+def _name(seed: Column, m: Column, attempt: Column) -> Column:
     title = F.regexp_extract(m, r"^(\S+) ", 1)
     bare, words = F.regexp_replace(title, r"\.$", ""), F.size(F.split(m, " "))
     gender = F.when(bare.isin(*FEMALE_TITLES.split("|")), "f").otherwise("m")
     out = F.lit(None).cast("string")
     for script in SYLLABLES:
         syllable = lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES[script])), _draw(seed, i, 16) + 1)  # noqa: B023,E731
-        last = F.initcap(F.concat(syllable(1), syllable(2), syllable(3), syllable(4)))
+        last = F.initcap(F.array_join(F.transform(F.sequence(F.lit(1), attempt + 4), syllable), ""))
         first = F.when(gender == "f", F.element_at(F.array(*map(F.lit, FIRST["f", script])), _draw(seed, 9, 8) + 1)).otherwise(F.element_at(F.array(*map(F.lit, FIRST["m", script])), _draw(seed, 9, 8) + 1))
         made = F.when(words > 2, F.concat_ws(" ", title, first, last)).otherwise(F.concat_ws(" ", title, last))
         fits = F.regexp_replace(m, r"^\S+ ", "").rlike(r"^\p{IsCyrillic}") if script == "cyrillic" else F.lit(True)
@@ -121,19 +129,24 @@ def surrogate(kind: Column, canon: Column, attempt: Column, key: str) -> Column:
         labels = F.regexp_replace(host, r"[^.]+\.[^.]+$", "")
         own = F.sha2(F.concat_ws("\u0001", F.lit(key), F.lit("domain"), host), 256)
         domain = _let(own, lambda d: F.concat(_letters(d, labels), F.lit("example."), F.element_at(F.array(F.lit("com"), F.lit("net"), F.lit("org")), _draw(d, 0, 3) + 1)))
-        return F.concat(_letters(seed, F.regexp_extract(canon, r"^(.*)@", 1)), F.lit("@"), domain)
+        return F.concat(_letters(seed, F.regexp_extract(canon, r"^(.*)@", 1)), _tail(seed, "z", attempt), F.lit("@"), domain)
 
     def made(seed: Column) -> Column:
-        body = F.concat(F.substring(canon, 1, 1), _letters(seed, F.substring(canon, F.lit(2), F.length(canon) - 2)))
+        late = F.greatest(attempt - 9, F.lit(0))
+        more = _tail(seed, "0", late)
+        body = F.concat(F.substring(canon, 1, 1), _letters(seed, F.substring(canon, F.lit(2), F.length(canon) - 2)), more)
+        octets = [_draw(seed, i, 256).cast("string") for i in (1, 2, 3)]
+        groups = [F.lower(F.hex(_draw(seed, i, 65_536))) for i in range(4, 10)]
+        ip = F.when(attempt == 0, F.concat_ws(".", F.lit("10"), *octets)).when(late == 0, F.concat_ws(".", (_draw(seed, 0, 15) + 240).cast("string"), *octets)).otherwise(F.concat_ws(":", F.lit("2001:db8"), *groups))
         country = F.when(F.length(canon) > 10, F.substring(canon, F.lit(1), F.length(canon) - 10)).otherwise("")
         return (
             F.when(kind == "email", email(seed))
-            .when(kind == "ip", F.concat_ws(".", F.lit("10"), *[_draw(seed, i, 256).cast("string") for i in (1, 2, 3)]))
+            .when(kind == "ip", ip)
             .when(kind == "card", _let(body, lambda b: F.concat(b, _luhn(b))))
-            .when(kind == "phone", F.concat(country, _letters(seed, F.substring(canon, F.length(canon) - 9, F.lit(10)))))
-            .when(kind == "ssn", F.concat(F.lit("9"), _letters(seed, F.substring(canon, F.lit(2), F.lit(8)))))
-            .when(kind == "key", F.concat(F.lit("AKIA"), _letters(seed, F.substring(canon, F.lit(5), F.lit(16)))))
-            .when(kind == "person", _name(seed, canon)).when(kind == "secret", _letters(seed, canon))
+            .when(kind == "phone", F.concat(country, _letters(seed, F.substring(canon, F.length(canon) - 9, F.lit(10))), more))
+            .when(kind == "ssn", F.concat(F.lit("9"), _letters(seed, F.substring(canon, F.lit(2), F.lit(8))), more))
+            .when(kind == "key", F.concat(F.lit("AKIA"), _letters(seed, F.substring(canon, F.lit(5), F.lit(16))), _tail(seed, "Z", late)))
+            .when(kind == "person", _name(seed, canon, attempt)).when(kind == "secret", F.concat(_letters(seed, canon), _tail(seed, "0", attempt)))
         )
 
     return _let(F.sha2(F.concat_ws("\u0001", F.lit(key), kind, canon, attempt.cast("string")), 256), made)
@@ -141,10 +154,10 @@ def surrogate(kind: Column, canon: Column, attempt: Column, key: str) -> Column:
 
 def render(kind: Column, m: Column, made: Column) -> Column:
     """The replacement in the layout of the match: digits in place, case as given, a secret's name and quotes kept."""
-    placed = F.aggregate(
+    placed = _let(F.aggregate(
         F.split(m, ""), F.struct(F.lit(0).alias("k"), F.lit("").alias("o")),
         lambda a, c: F.when(c.rlike(r"\d"), F.struct((a["k"] + 1).alias("k"), F.concat(a["o"], F.substring(made, a["k"] + 1, F.lit(1))).alias("o"))).otherwise(F.struct(a["k"].alias("k"), F.concat(a["o"], c).alias("o"))),
-    )["o"]
+    ), lambda a: F.concat(a["o"], F.substring(made, a["k"] + 1, F.length(made))))
     cased = F.array_join(F.transform(F.split(made, ""), lambda c, i: F.when(F.substring(m, i + 1, F.lit(1)).rlike("[A-Z]"), F.upper(c)).otherwise(c)), "")
     return (
         F.when(kind.isin("phone", "card", "ssn"), placed).when(kind == "secret", F.concat(F.regexp_extract(m, SECRET_PARTS, 1), made, F.regexp_extract(m, SECRET_PARTS, 3)))
@@ -159,10 +172,10 @@ def entities(docs: DataFrame) -> DataFrame:
     return hits.select("kind", canonical(F.col("kind"), F.col("m")).alias("canon")).distinct()
 
 
-def redrawn(found: DataFrame, key: str, most: int = 30) -> DataFrame:
+def redrawn(found: DataFrame, key: str) -> DataFrame:
     """(kind, canon, attempt) of the entities whose first surrogate collides; attempts go up until none does."""
     now = found.withColumn("attempt", F.lit(0))
-    for _ in range(most):
+    while True:
         now = durable(now.withColumn("made", surrogate(F.col("kind"), F.col("canon"), F.col("attempt"), key)), "surrogates")
         shared = now.groupBy("kind", "made").agg(F.count(F.lit(1)).alias("n"), F.min("canon").alias("first")).where("n > 1").drop("n")
         twice = now.join(shared, ["kind", "made"]).where("canon <> first").select("kind", "canon")
@@ -171,7 +184,6 @@ def redrawn(found: DataFrame, key: str, most: int = 30) -> DataFrame:
         if again.isEmpty():
             return now.where("attempt > 0").select("kind", "canon", "attempt")
         now = now.drop("made").join(again, ["kind", "canon"], "left").select("kind", "canon", (F.col("attempt") + F.coalesce("again", F.lit(0))).alias("attempt"))
-    raise ValueError(f"surrogates still collide after {most} draws; an entity type has too few of them")
 
 
 def replace_entities(docs: DataFrame, key: str = "surrogate-key") -> DataFrame:

@@ -1,7 +1,9 @@
 """Corpus operators lose nothing: cases in which an earlier form gave less than the whole result."""
+import string
+
 import numpy as np
 
-from annocorr.llm import hnsw_dedup
+from annocorr.llm import hnsw_dedup, surrogates
 
 
 def test_no_link_is_lost_to_a_graph_that_misses_it(monkeypatch):
@@ -19,3 +21,12 @@ def test_no_link_is_lost_to_a_graph_that_misses_it(monkeypatch):
     count, edges = hnsw_dedup.shard_links(ids, x, np.ones(3000, int), ids, x, 0.98)
     assert count.tolist() == true.tolist()
     assert {tuple(sorted(e)) for e in edges} >= {(i, 1499 + i) for i in range(1, 41)}
+
+
+def test_more_entities_than_first_surrogates(spark, monkeypatch):
+    """16 surnames of four syllables for 60 people, 78 addresses of one letter for 100."""
+    monkeypatch.setattr(surrogates, "SYLLABLES", {"latin": ["ba", "den"] * 8, "cyrillic": ["ба", "ден"] * 8})
+    a = string.ascii_lowercase
+    rows = [(i, f"Mr Qu{a[i % 26]}{a[i // 26]}") for i in range(60)] + [(100 + i, f"x@host{i}.org") for i in range(100)]
+    got = {r.doc_id: r.text for r in surrogates.replace_entities(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(set(got.values())) == 160 and not set(got.values()) & {t for _, t in rows}
