@@ -12,7 +12,8 @@ is covered.
 Lists are cut into blocks of about ``block_rows`` vectors and ``block_queries`` queries, so that a list with a third of
 all vectors is many tasks. Defined cases: vectors that are null, empty, zero, of another length than most, or that hold
 null or non-finite components take no part; equal scores go to the smaller id; with fewer candidates than ``k`` all
-are returned; rows that repeat an id are no candidates of each other.
+are returned; rows that repeat an id are no candidates of each other. A query row that is repeated is asked once; query
+rows of one id with differing vectors are ranked each for itself.
 """
 from __future__ import annotations
 
@@ -160,7 +161,7 @@ def search(rows: DataFrame, is_query: Column, k: int = 20, recall: float = 0.97,
             flat = np.concatenate([near[i, : take[i]] for i in range(len(x))]).astype(np.int32)
             yield pa.RecordBatch.from_arrays([b.column("id"), b.column("v"), pa.ListArray.from_arrays(pa.array(lens), pa.array(flat))], ["id", "v", "lists"])
 
-    routed = dealt.where("_q").select("id", "v").mapInArrow(route, "id long, v array<double>, lists array<int>")
+    routed = dealt.where("_q").select("id", "v").dropDuplicates().mapInArrow(route, "id long, v array<double>, lists array<int>")
     routed = routed.select("id", "v", F.explode("lists").alias("list"))
     asks = np.zeros(lists, np.int64)
     routed = durable(routed, "probes")
@@ -171,10 +172,12 @@ def search(rows: DataFrame, is_query: Column, k: int = 20, recall: float = 0.97,
     spread = lambda salt, parts: F.pmod(F.xxhash64(F.lit(salt), "id"), F.col(parts)).cast("int")
     every = lambda parts: F.explode(F.sequence(F.lit(0), F.col(parts) - 1))
     left = dealt.join(plan, "list").select("list", spread(1, "_subs").alias("sub"), "_asks", "id", "v").select("list", "sub", every("_asks").alias("ask"), "id", "v")
-    right = routed.join(plan, "list").select("list", spread(2, "_asks").alias("ask"), "_subs", "id", "v").select("list", every("_subs").alias("sub"), "ask", "id", "v")
+    # One id with several vectors is as many queries.
+    routed = routed.withColumn("key", F.xxhash64("v"))
+    right = routed.join(plan, "list").select("list", spread(2, "_asks").alias("ask"), "_subs", "id", "v", "key").select("list", every("_subs").alias("sub"), "ask", "id", "v", "key")
 
     def probe(own: pa.Table, asked: pa.Table) -> pa.Table:
-        empty = pa.table({"query_id": pa.array([], pa.int64()), "vec_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
+        empty = pa.table({"query_id": pa.array([], pa.int64()), "key": pa.array([], pa.int64()), "vec_id": pa.array([], pa.int64()), "score": pa.array([], pa.float64())})
         if not own.num_rows or not asked.num_rows:
             return empty
         turn = sent.value[2]
@@ -185,11 +188,12 @@ def search(rows: DataFrame, is_query: Column, k: int = 20, recall: float = 0.97,
         qids, q = np.asarray(asked.column("id")), matrix(asked.column("v"))
         q_rotated = np.column_stack((q, np.zeros(len(q)))) @ turn
         got = [scan(ids, x, rotated, qids[i], q[i], q_rotated[i], k) for i in range(len(qids))]
-        return pa.table({"query_id": pa.array(np.repeat(qids, [len(p) for p, _ in got])), "vec_id": pa.array(ids[np.concatenate([p for p, _ in got])]), "score": pa.array(np.concatenate([s for _, s in got]))})
+        lens = [len(p) for p, _ in got]
+        return pa.table({"query_id": pa.array(np.repeat(qids, lens)), "key": pa.array(np.repeat(np.asarray(asked.column("key")), lens)), "vec_id": pa.array(ids[np.concatenate([p for p, _ in got])]), "score": pa.array(np.concatenate([s for _, s in got]))})
 
     keys = ("list", "sub", "ask")
-    found = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(probe, "query_id long, vec_id long, score double")
-    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")))
+    found = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(probe, "query_id long, key long, vec_id long, score double")
+    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id", "key").orderBy(F.desc("score"), "vec_id")))
     return ranked.where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 

@@ -4,7 +4,7 @@ import string
 
 import numpy as np
 
-from annocorr.llm import hnsw_dedup, surrogates
+from annocorr.llm import ann_scan, hnsw_dedup, surrogates
 
 
 def test_no_link_is_lost_to_a_graph_that_misses_it(monkeypatch):
@@ -41,3 +41,10 @@ def test_spellings_of_one_entity_share_a_surrogate(spark):
     assert len({m[0], m[1], m[3], m[5], m[6], m[7].capitalize()}) == 1 and m[7].isupper() and m[2] == m[4] and m[11] == m[12]
     assert not {"Smith", "John"} & set(m) and re.sub(r"\D", "", m[8]) == re.sub(r"\D", "", m[9]) != "2025550171"
     assert got[2] == f"{m[0]} and John stay here, Mrs {m[0]}"
+
+
+def test_repeated_query_rows_keep_all_neighbours(spark):
+    rng = np.random.default_rng(7)
+    rows = [(i, rng.standard_normal(8).tolist()) for i in range(60)]
+    got = ann_scan.digest(spark.createDataFrame(rows + [rows[20]], "vec_id long, embedding array<double>")).where("query_id = 20").collect()
+    assert len({r.vec_id for r in got}) == len(got) == 20
