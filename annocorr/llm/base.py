@@ -1,6 +1,8 @@
 """What the corpus operators share: durable steps, whole-text tokens, hashed words."""
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 
@@ -19,11 +21,18 @@ CHUNK_BYTES = 1 << 20
 
 
 # ---------------------------------------------------------------- durable steps
+#: Of the execution that writes a step: its shuffle files go with its end, Arrow batches are bounded by bytes too.
+STEP_SETTINGS = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxBytesPerBatch": str(8 << 20)}
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``; a local one only where that is unset."""
+    """The folder all executors share: ``spark.checkpoint.dir``. Unset, a temporary one of a single machine's Spark."""
     given = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if given:
         return given.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     chosen = getattr(spark.sparkContext, "_own_shared_dir", None)
     if chosen is None:
         chosen = "file://" + tempfile.mkdtemp(prefix="shared-steps-")
@@ -31,12 +40,42 @@ def shared_dir(spark: SparkSession) -> str:
     return chosen
 
 
+@contextlib.contextmanager
+def settings(spark: SparkSession, values: dict[str, str]):
+    """Session settings for the time of a block."""
+    before = {k: spark.conf.get(k, None) for k in values}
+    try:
+        for k, v in values.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def durable(df: DataFrame, name: str) -> DataFrame:
     """Write a step to the shared folder and read it again: lineage ends, a lost executor costs nothing."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    with settings(spark, STEP_SETTINGS):
+        df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._step = path
+    return out
+
+
+def forget(*steps: DataFrame) -> None:
+    """Delete steps that nothing reads any more."""
+    for step in steps:
+        path = step.sparkSession._jvm.org.apache.hadoop.fs.Path(step._step)
+        path.getFileSystem(step.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
+
+
+def give_back() -> None:
+    """Return a Python worker's free memory to the system: Arrow's pool, and the allocator's where it can be told to."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import durable
+from .base import durable, forget
 
 
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
@@ -19,12 +19,14 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     while True:
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = durable(both.groupBy("u").agg(F.least("u", F.min("v")).alias("m")), "minima")
-        e = durable(both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").distinct(), "edges")
-        low = durable(e.groupBy("u").agg(F.min("v").alias("m")), "minima")
-        small = e.join(low, "u").select(F.explode(F.array(F.struct("v", "m"), F.struct(F.col("u").alias("v"), "m"))).alias("x"))
+        large = durable(both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u > v").distinct(), "edges")
+        forget(e, low)
+        low = durable(large.groupBy("u").agg(F.min("v").alias("m")), "minima")
+        small = large.join(low, "u").select(F.explode(F.array(F.struct("v", "m"), F.struct(F.col("u").alias("v"), "m"))).alias("x"))
         e = durable(small.select(F.col("x.v").alias("u"), F.col("x.m").alias("v")).where("u > v").distinct(), "edges")
+        forget(large, low)
         now = e.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first()
-        if now == last:
+        if now == last or not now[0]:
             break
         last = now
     stars = e.select(F.col("u").alias("node"), F.col("v").alias("component"))

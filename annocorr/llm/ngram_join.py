@@ -8,13 +8,14 @@ per part, and linked sets meet under a key. Parts hold several shingles, so a pa
 brings no meeting by itself. Where more of a set's parts are empty than must agree, it files keys under a second and
 third cut, the last with its empty parts; hence no link is lost.
 
-Sets that meet are compared in rounds: each with the smallest set it meets; with every smallest set under its keys
-while they are in different components; with a set drawn anew among those of a hub (the smallest set of some key)
-that are still in several components; and, for hubs where that leaves several, all pairs across components. A pair goes to the exact intersection only if the bit counts of its 512-bit maps allow the link. So copies
-are never expanded into all pairs, and every link between components is tested.
-
-Defined cases: rows without words have ``n_shingles`` 0 and link with nothing; rows that share an id are one node; a
-null id takes no part (its ``component_id`` is null).
+Equal sets are one node. Nodes that meet are compared in rounds, a round taking only those that are still in different
+components: each with the smallest node it meets; with every smallest node under its keys; with a node drawn anew among
+those of a hub (the smallest node of some key), as long as that lessens what is left; and last, all pairs of a hub. A pair goes to the exact intersection only if the bit counts of its maps, four to eight bits a shingle, allow the
+link. So copies are never expanded into all pairs, and every link between components is tested. The exact test sorts
+texts to their pairs: a pair's larger id in one row, the smaller once for up to ``GROUP_PAIRS`` pairs.
+
+Defined cases: rows without words have ``n_shingles`` 0 and link with nothing; rows that share an id are one
+node, whose links are those of all its texts; a null id takes no part (no row). Extra columns are not read.
 """
 from __future__ import annotations
 
@@ -22,14 +23,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .base import Words, durable, mix, runs_of
+from .base import Words, durable, forget, give_back, mix, runs_of
 from .graph import components
 
-MAP_BITS, CUTS, RUN_ROWS = 512, 3, 2000
-#: Rounds in which each hub whose sets are in several components draws one of them, with which the others are compared.
-DRAWN_HUBS = 3
+CUTS, RUN_ROWS, GROUP_PAIRS = 3, 2000, 256
+#: Pairs of one hub left for each of its rows from which another drawing is tried first.
+OPEN_PAIRS = 64
+#: 64-bit words of the map that every set has at the same size, for a first look in compiled code.
+BRIEF = 8
 
 
 def shingle_sets(texts: pa.Array, n: int):
@@ -98,21 +100,29 @@ def filing_keys(s: np.ndarray, tiles: Tiles) -> np.ndarray:
     return np.unique(np.concatenate(out)) if out else np.zeros(0, np.uint64)
 
 
-def bitmap(s: np.ndarray) -> np.ndarray:
-    bits = np.zeros(MAP_BITS, np.uint8)
-    bits[(mix(s + np.uint64(99)) % np.uint64(MAP_BITS)).astype(int)] = 1
-    return np.packbits(bits).view(np.int64)
+def bitmap(s: np.ndarray, size: int | None = None) -> np.ndarray:
+    """``size`` bits, else a power of two, four a shingle or more; halves laid over each other give the next smaller map."""
+    size = size or max(64, 1 << (4 * len(s) - 1).bit_length())
+    bits = np.zeros(size, np.uint8)
+    bits[(mix(s + np.uint64(99)) & np.uint64(size - 1)).astype(np.int64)] = 1
+    return np.packbits(bits, bitorder="little").view(np.int64)
+
+
+def _lists(values: list[np.ndarray]) -> pa.ListArray:
+    offsets = np.concatenate(([0], np.cumsum([len(v) for v in values]))).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([np.zeros(0, np.int64), *values])))
 
 
 def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """(id, n_shingles, k1, k2, m0..m7, keys, met_keys, met_hubs) of each row with an id; k1, k2 name the set.
+    """(id, n_shingles, k1, k2, m0.., map, keys, met_keys, met_hubs) of each row with an id; k1, k2 name the set.
 
     Keys are combined within a run of rows before any shuffle: of equal sets the smallest id files, and of the sets
     under one key the smallest id files it (``keys``), while the others note it as met there.
     """
-    names = ["id", "n_shingles", "k1", "k2", *(f"m{i}" for i in range(MAP_BITS // 64))]
+    brief = [f"m{i}" for i in range(BRIEF)]
+    names = ["id", "n_shingles", "k1", "k2", *brief, "map", "keys", "met_keys", "met_hubs"]
 
-    def lists(owner: np.ndarray, values: np.ndarray, rows: int) -> pa.ListArray:
+    def owned(owner: np.ndarray, values: np.ndarray, rows: int) -> pa.ListArray:
         order = np.argsort(owner, kind="stable")
         offsets = np.concatenate(([0], np.cumsum(np.bincount(owner, minlength=rows)))).astype(np.int32)
         return pa.ListArray.from_arrays(pa.array(offsets), pa.array(values[order]))
@@ -124,34 +134,34 @@ def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
             sets = shingle_sets(b.column("text"), n)
             for at in range(0, len(ids), RUN_ROWS):
                 own_ids = ids[at : at + RUN_ROWS]
-                rows, filer, keys = [], {}, {}
+                rows, maps, filer, keys = [], [], {}, {}
                 for k, i in enumerate(own_ids.tolist()):
                     s = next(sets)
                     own = (0, i) if not len(s) else (int(mix(s).sum(dtype=np.uint64).view(np.int64)), int(mix(s ^ np.uint64(0x5555)).sum(dtype=np.uint64).view(np.int64)))
-                    rows.append([i, len(s), *own, *bitmap(s).tolist()])
+                    rows.append((i, len(s), *own, *bitmap(s, 64 * BRIEF).tolist()))
+                    maps.append(bitmap(s))
                     if len(s) and ((*own, len(s)) not in filer or i < own_ids[filer[*own, len(s)]]):
+                        if (*own, len(s)) not in filer:
+                            keys[*own, len(s)] = filing_keys(s, tiles).view(np.int64)
                         filer[*own, len(s)] = k
-                        keys[own] = filing_keys(s, tiles).view(np.int64)
-                who = list(filer.items())
-                owner = np.repeat([k for _, k in who], [len(keys[o[:2]]) for o, _ in who]).astype(np.int64)
-                key = np.concatenate([np.zeros(0, np.int64), *(keys[o[:2]] for o, _ in who)])
+                owner = np.repeat(list(filer.values()), [len(keys[o]) for o in filer]).astype(np.int64)
+                key = np.concatenate([np.zeros(0, np.int64), *(keys[o] for o in filer)])
                 order = np.lexsort((own_ids[owner], key))
                 owner, key = owner[order], key[order]
                 first = np.concatenate(([True], key[1:] != key[:-1]))[: len(key)]
                 hub = own_ids[owner[np.flatnonzero(first)]][np.cumsum(first) - 1] if len(key) else own_ids[:0]
                 cols = [pa.array(c, pa.int64()) for c in zip(*rows)]
-                yield pa.RecordBatch.from_arrays([*cols, lists(owner[first], key[first], len(rows)), lists(owner[~first], key[~first], len(rows)), lists(owner[~first], hub[~first], len(rows))], [*names, "keys", "met_keys", "met_hubs"])
-            pa.default_memory_pool().release_unused()
+                yield pa.RecordBatch.from_arrays([*cols, _lists(maps), owned(owner[first], key[first], len(rows)), owned(owner[~first], key[~first], len(rows)), owned(owner[~first], hub[~first], len(rows))], names)
+            give_back()
 
     given = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return given.mapInArrow(run, ", ".join(f"{c} long" for c in names) + ", keys array<long>, met_keys array<long>, met_hubs array<long>")
+    return given.mapInArrow(run, "id long, n_shingles long, k1 long, k2 long, " + "".join(f"{c} long, " for c in brief) + "map array<long>, keys array<long>, met_keys array<long>, met_hubs array<long>")
 
 
-def meetings(sketch: DataFrame) -> DataFrame:
-    """(hub, id), distinct: every set that meets others under a key, with the smallest id filed there.
+def meetings(filed: DataFrame) -> DataFrame:
+    """(key, hub, id) of the keys that several ids filed: every id with the smallest.
 
-    One shuffle of (key, id), sorted and read as a stream that holds one row back. Sets combined within a run stand
-    with the set that filed for them and, through it, with the hub of their key.
+    One shuffle of (key, id), sorted and read as a stream that holds one row back.
     """
 
     def run(batches):
@@ -169,107 +179,139 @@ def meetings(sketch: DataFrame) -> DataFrame:
             held = key[-1], hub[-1]
             yield pa.RecordBatch.from_arrays([pa.array(x[shared], pa.int64()) for x in (key, hub, i)], ["key", "hub", "id"])
 
-    filed = sketch.select(F.explode("keys").alias("key"), "id").repartition("key").sortWithinPartitions("key", "id")
-    near = sketch.select(F.explode(F.arrays_zip("met_keys", "met_hubs")).alias("m"), "id").select(F.col("m.met_keys").alias("key"), F.col("m.met_hubs").alias("hub"), "id")
-    met = durable(filed.mapInArrow(run, "key long, hub long, id long"), "meetings")
-    lifted = near.join(met.select("key", F.col("hub").alias("top"), F.col("id").alias("hub")), ["key", "hub"]).select(F.col("top").alias("hub"), "id")
-    return met.select("hub", "id").unionByName(near.select("hub", "id")).unionByName(lifted).where("hub <> id").distinct()
+    return filed.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "key long, hub long, id long")
 
 
-def exact_links(pairs: DataFrame, docs: DataFrame, n: int, num: int, den: int, known: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """Of (a, b), the pairs whose sets link, and (id, s): the sets built so far.
+def exact_links(pairs: DataFrame, texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
+    """Of distinct (a, b), the pairs whose sets link; ``texts`` has (id, text).
 
-    Sets are built for the rows in question only, and not again where ``known`` has them.
+    Texts travel rather than sets, as they compress: those of all b, sorted behind that of their a.
     """
 
     def run(batches):
+        at, own = None, []
         for b in batches:
-            ids, sets, part = b.column("id").to_pylist(), [], []
-            for i, s in zip(ids, shingle_sets(b.column("text"), n)):
-                sets.append(s.tobytes())
-                part.append(i)
-                if len(part) == 500:
-                    yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array(sets, pa.binary())], ["id", "s"])
-                    sets, part = [], []
-            yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array(sets, pa.binary())], ["id", "s"])
-
-    @F.arrow_udf(T.BooleanType())
-    def linked(x: pa.Array, y: pa.Array) -> pa.Array:
-        out = []
-        for p, q in zip(x, y):
-            u, v = np.frombuffer(p.as_buffer(), np.uint64), np.frombuffer(q.as_buffer(), np.uint64)
-            both = len(np.intersect1d(u, v, assume_unique=True))
-            out.append(both * den >= (len(u) + len(v) - both) * num)
-        return pa.array(out, pa.bool_())
-
-    asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    if known is not None:
-        asked = asked.join(known.select("id"), "id", "left_anti")
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(asked, "id", "left_semi")
-    sets = durable(texts.mapInArrow(run, "id long, s binary"), "sets")
-    sets = sets if known is None else known.unionByName(sets)
-    full = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
-    return full.where(linked("sa", "sb")).select("a", "b").distinct(), sets
-
-
-def _may_link(x: str, y: str, num: int, den: int):
+            out = []
+            keys = list(zip(b.column("a").to_pylist(), b.column("part").to_pylist()))
+            for key, side, i, s in zip(keys, b.column("side").to_pylist(), b.column("id").to_pylist(), shingle_sets(b.column("text"), n)):
+                if key != at:
+                    at, own = key, []
+                if side == 0:
+                    own.append(s)
+                    continue
+                for x in own:
+                    both = len(np.intersect1d(x, s, assume_unique=True)) if min(len(x), len(s)) * den >= max(len(x), len(s)) * num else 0
+                    if len(s) and both * den >= (len(x) + len(s) - both) * num:
+                        out.append((key[0], i))
+                        break
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], ["a", "b"])
+            give_back()
+
+    sizes = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / GROUP_PAIRS).cast("int").alias("parts"))
+    dealt = pairs.join(sizes, "a").select("a", F.pmod(F.xxhash64("b"), "parts").cast("int").alias("part"), "b")
+    sides = F.array(F.struct(F.lit(0).alias("side"), F.col("a").alias("id")), F.struct(F.lit(1).alias("side"), F.col("b").alias("id")))
+    rows = dealt.select("a", "part", F.explode(sides).alias("x")).select("a", "part", "x.side", "x.id").distinct()
+    rows = rows.join(texts.select("id", "text"), "id").select("a", "part", "side", "id", "text")
+    return rows.repartition("a", "part").sortWithinPartitions("a", "part", "side").mapInArrow(run, "a long, b long").distinct()
+
+
+def _may_link(x: str, y: str, num: int, den: int, brief: bool = False):
     """Size and bit counts allow the link: shingles apart are at least the bits apart."""
-    apart = sum((F.bit_count(F.col(f"{x}.m{i}").bitwiseXOR(F.col(f"{y}.m{i}"))) for i in range(MAP_BITS // 64)), F.lit(0))
+
+    def halved(m):
+        half = (F.size(m) / 2).cast("int")
+        return F.zip_with(F.slice(m, 1, half), F.slice(m, half + 1, half), lambda p, q: p.bitwiseOR(q))
+
+    p, q = F.col(f"{x}.map"), F.col(f"{y}.map")
+    apart = lambda u, v: F.aggregate(F.zip_with(u, v, lambda i, j: F.bit_count(i.bitwiseXOR(j))), F.lit(0), lambda s, c: s + c)
+    first = sum((F.bit_count(F.col(f"{x}.m{i}").bitwiseXOR(F.col(f"{y}.m{i}"))) for i in range(BRIEF)), F.lit(0))
+    bits = F.when(F.size(p) == F.size(q), apart(p, q)).when(F.size(p) == 2 * F.size(q), apart(halved(p), q)).when(F.size(q) == 2 * F.size(p), apart(p, halved(q))).otherwise(0)
     nx, ny = F.col(f"{x}.n_shingles"), F.col(f"{y}.n_shingles")
-    most = (nx + ny - apart) / F.lit(2)  # of the intersection
-    return (F.least(nx, ny) * den >= F.greatest(nx, ny) * num) & (most * den >= (nx + ny - most) * num)
+    fits = F.least(nx, ny) * den >= F.greatest(nx, ny) * num
+    # Twice the most that the intersection can hold is nx + ny - bits.
+    allow = lambda bits: (nx + ny - bits) * den >= (nx + ny + bits) * num
+    return fits & allow(first) if brief else fits & allow(first) & allow(bits)
 
 
 def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """(doc_id, n_shingles, component_id), one row per row of ``docs``."""
+    """(doc_id, n_shingles, component_id), one row per row of ``docs`` that has an id."""
     sketch = durable(sketches(docs, n, num, den), "sketches")
-    maps = [f"m{i}" for i in range(MAP_BITS // 64)]
-    pairs = durable(meetings(sketch).select(F.col("hub").alias("a"), F.col("id").alias("b")), "hub-pairs")
-    classes = durable(sketch.groupBy("k1", "k2", "n_shingles").agg(F.min("id").alias("rep")), "classes")
-    facts = durable(sketch.select("id", "n_shingles", *maps).join(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi").distinct(), "facts")
-
-    built: list[DataFrame] = []
-
-    def tested(pairs: DataFrame, name: str) -> DataFrame:
-        p = durable(pairs.distinct(), f"{name}-pairs")
-        x, y = facts.alias("x"), facts.alias("y")
-        ok = p.alias("p").join(x, F.col("p.a") == F.col("x.id")).join(y, F.col("p.b") == F.col("y.id")).where(_may_link("x", "y", num, den))
-        links, sets = exact_links(durable(ok.select("p.a", "p.b").distinct(), f"{name}-bounded"), docs, n, num, den, *built[-1:])
-        built.append(sets)
-        return durable(links, f"{name}-links")
-
-    def labelled(rows: DataFrame, comp: DataFrame, column: str, name: str) -> DataFrame:
-        c = comp.select(F.col("node").alias(column), F.col("component").alias("_c"))
-        return rows.join(c, column, "left").withColumn(name, F.coalesce("_c", column)).drop("_c")
-
-    def apart(rows: DataFrame, comp: DataFrame) -> DataFrame:
-        return labelled(labelled(rows, comp, "a", "ca"), comp, "b", "cb").where("ca <> cb").select("a", "b")
-
-    links = tested(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), "nearest")
-    comp = durable(components(links), "components")
-    second = durable(apart(pairs, comp), "second")
-    links = durable(links.unionByName(tested(second, "hub")), "links")
-    comp = durable(components(links), "components")
-    # All sets of a key stand with its hub, so what is left to compare are sets of one hub in different components.
-    open_ = pairs.select(F.col("a").alias("hub"), F.col("b").alias("id"))
-    for salt in range(DRAWN_HUBS):
-        own = durable(labelled(open_, comp, "id", "c"), "owned")
-        drawn = own.groupBy("hub").agg(F.min(F.struct(F.xxhash64(F.lit(salt), "hub", "id").alias("h"), "id", "c")).alias("x"), F.min("c").alias("lo"), F.max("c").alias("hi"))
-        drawn = durable(drawn.where("lo <> hi").select("hub", F.col("x.id").alias("other"), F.col("x.c").alias("co")), "drawn-hubs")
-        asked = own.join(drawn, "hub").where("c <> co").select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b"))
-        open_ = own.join(drawn, "hub", "left_semi").select("hub", "id")
-        links = durable(links.unionByName(tested(asked, "drawn")), "links")
-        comp = durable(components(links), "components")
-    open_ = durable(labelled(open_, comp, "id", "c").join(facts, "id"), "open")
-    across = open_.alias("x").join(
-        open_.alias("y"), (F.col("x.hub") == F.col("y.hub")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.c") != F.col("y.c")) & _may_link("x", "y", num, den)
-    )
-    more = tested(across.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")), "across")
-    comp = durable(components(links.unionByName(more)), "components")
-    out = sketch.select("id", "n_shingles", "k1", "k2").join(classes, ["k1", "k2", "n_shingles"])
-    out = labelled(out.select("id", "n_shingles", "rep"), comp, "rep", "component_id")
-    out = out.select(F.col("id").alias("doc_id"), "n_shingles", "component_id")
-    return out
+    # Equal sets are one node, named by the smallest id; empty sets each stand alone (k2 is their id).
+    sets = ["k1", "k2", "n_shingles"]
+    first = durable(sketch.groupBy(*sets).agg(F.min("id").alias("rep")), "equal-sets")
+    known = durable(sketch.select("id", *sets).join(first, sets).select("id", "rep", "n_shingles"), "nodes")
+    forget(first)
+    met = durable(meetings(sketch.select(F.explode("keys").alias("key"), "id")), "meetings")
+    near = sketch.select(F.explode(F.arrays_zip("met_keys", "met_hubs")).alias("m"), "id").select(F.col("m.met_keys").alias("key"), F.col("m.met_hubs").alias("hub"), "id")
+    near = durable(near, "met-in-runs")
+    # Sets combined within a run stand with the set that filed for them and, through it, with the hub of their key.
+    lifted = near.join(met.select("key", F.col("hub").alias("top"), F.col("id").alias("hub")), ["key", "hub"]).select(F.col("top").alias("hub"), "id")
+    hubs = met.select("hub", "id").unionByName(near.select("hub", "id")).unionByName(lifted).where("hub <> id").distinct()
+    rep = known.select("id", "rep").distinct()
+    hubs = hubs.join(rep, "id").select("hub", F.col("rep").alias("b")).join(rep.withColumnRenamed("id", "hub"), "hub")
+    pairs = durable(hubs.select(F.least("rep", "b").alias("a"), F.greatest("rep", "b").alias("b")).where("a <> b").distinct(), "hub-pairs")
+    forget(met, near)
+    nodes = durable(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "met-nodes")
+    facts = durable(sketch.select("id", "n_shingles", *[f"m{i}" for i in range(BRIEF)], "map").join(nodes, "id", "left_semi").distinct(), "facts")
+    texts = durable(docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(nodes, "id", "left_semi"), "met-texts")
+    forget(sketch)
+
+    def tested(asked: DataFrame) -> DataFrame:
+        p, x, y = asked.alias("p"), facts.alias("x"), facts.alias("y")
+        ok = p.join(x, F.col("p.a") == F.col("x.id")).join(y, F.col("p.b") == F.col("y.id")).where(_may_link("x", "y", num, den))
+        bounded = durable(ok.select("p.a", "p.b").distinct(), "bounded-pairs")
+        links = durable(exact_links(bounded, texts, n, num, den), "links")
+        forget(bounded)
+        return links
+
+    def labelled(rows: DataFrame, column: str, name: str) -> DataFrame:
+        return rows.join(label.select(F.col("id").alias(column), F.col("c").alias(name)), column)
+
+    def joined(links: DataFrame) -> DataFrame:
+        """Labels after more links: components of the labels that the links join."""
+        between = durable(labelled(labelled(links, "a", "ca"), "b", "cb").where("ca <> cb").select(F.col("ca").alias("a"), F.col("cb").alias("b")).distinct(), "label-links")
+        if between.isEmpty():
+            forget(links, between)
+            return label
+        comp = components(between).select(F.col("node").alias("c"), "component")
+        new = durable(label.join(comp, "c", "left").select("id", F.coalesce("component", "c").alias("c")), "labels")
+        forget(label, links, between)
+        return new
+
+    # A node that is several texts of one id, or one of them under a smaller id, is joined to the others.
+    twice = rep.groupBy("id").agg(F.min("rep").alias("a"), F.collect_set("rep").alias("all")).where(F.size("all") > 1)
+    twice = durable(twice.select("a", F.explode("all").alias("b")).where("a <> b").distinct(), "same-ids")
+    every = nodes.unionByName(twice.select(F.explode(F.array("a", "b")).alias("id"))).distinct()
+    label = durable(every.withColumn("c", F.col("id")), "labels")
+    label = joined(twice)
+    label = joined(tested(pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")))
+    label = joined(tested(labelled(labelled(pairs, "a", "ca"), "b", "cb").where("ca <> cb").select("a", "b")))
+
+    # All nodes of a key stand with its hub, so what is left to compare are nodes of one hub in different components.
+    hub_rows = durable(pairs.select(F.col("a").alias("hub"), F.col("b").alias("id")), "hub-rows")
+    size, left, salt = hub_rows.count(), None, 0
+    while True:
+        own = durable(labelled(hub_rows, "id", "c"), "hub-labels")
+        each = own.groupBy("hub", "c").agg(F.count(F.lit(1)).alias("m"), F.min(F.struct(F.xxhash64(F.lit(salt), "hub", "id").alias("h"), "id")).alias("x"))
+        open_ = each.groupBy("hub").agg(F.sum("m").alias("m"), F.sum(F.col("m") * F.col("m")).alias("same"), F.min(F.struct("x.h", "x.id", "c")).alias("x"), F.count(F.lit(1)).alias("k")).where("k > 1")
+        open_ = durable(open_.select("hub", F.col("x.id").alias("other"), F.col("x.c").alias("co"), ((F.col("m") * F.col("m") - F.col("same")) / 2).alias("left")), "open-hubs")
+        before, left = left, open_.agg(F.coalesce(F.sum("left"), F.lit(0.0))).first()[0]
+        if left <= OPEN_PAIRS * size or before is not None and left > before / 2:
+            break
+        asked = own.join(open_, "hub").where("c <> co").select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b")).distinct()
+        label, salt = joined(tested(asked)), salt + 1
+        forget(own, open_)
+    if left:
+        brief = facts.select("id", "n_shingles", *[f"m{i}" for i in range(BRIEF)])
+        x = durable(own.join(open_.select("hub"), "hub", "left_semi").join(brief, "id"), "open-nodes")
+        between = (F.col("x.hub") == F.col("y.hub")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.c") != F.col("y.c"))
+        across = x.alias("x").join(x.alias("y"), between & _may_link("x", "y", num, den, brief=True))
+        across = durable(across.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct(), "across-pairs")
+        label = joined(tested(across))
+        forget(x, across)
+    forget(own, open_, facts, texts, hub_rows, pairs, nodes)
+    out = known.join(label.select(F.col("id").alias("rep"), "c"), "rep", "left")
+    return out.select(F.col("id").alias("doc_id"), "n_shingles", F.coalesce("c", "rep").alias("component_id"))
 
 
 def digest(docs: DataFrame, n: int = 3, num: int = 90, den: int = 100) -> DataFrame:
