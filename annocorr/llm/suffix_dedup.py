@@ -2,16 +2,23 @@
 
 Suffixes that can share ``width`` bytes are brought together by anchors: of the 32-byte strings in a window of
 ``width`` bytes the one of the smallest hash, leftmost of equals. Equal windows have equal anchors at equal distance, so
-only windows of one anchor string need comparing. The windows around an anchor occurrence form a span; spans that are
-byte for byte alike (hash of the whole span) are one class, and a class with two members repeats in full. Where an
+only windows of one anchor string need comparing. The windows around an anchor occurrence form a span; spans whose
+anchor, place and whole content agree by hash (two times 64 bits) are one class, counted before anything is joined, so
+that copies cost a count; a class with two members repeats in full. Where an
 anchor string has several classes, one span of each is read and its suffixes are sorted: a comparison finds the common
 extension by binary search over prefix polynomial hashes, and a merge sort orders the suffixes to the right of the anchor
 and, mirrored, those to the left. Common extensions of neighbours, checked byte by byte against collisions, tell for
 every window position which classes agree. Anchors with more than ``most_classes`` classes are sorted in pieces, and
 their windows are matched across pieces by digest, so no task holds more than about 12 MB of one group.
 
+Bytes tell little of how much a reader would call repeated: a passage of fifty words may have 250 bytes or 500. So the
+same anchors are also taken over words (A-Z lower-cased, whatever stands between them), and ``n_passage_words`` tells
+how many words of a document stand in passages of at least ``PASSAGE`` words that another document has too. It removes
+nothing.
+
 Defined cases: null is the empty text; matches never cross documents; rows that repeat are documents, so all their long
-text is removed (as every copy is found "anywhere else").
+text is removed (as every copy is found "anywhere else"); for passages, rows equal in id and text are one document. Of
+extra columns, those named n_bytes, n_removed, n_spans, kept or n_passage_words are replaced, others come back as given.
 """
 from __future__ import annotations
 
@@ -25,17 +32,20 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .base import durable, mix, powers, prefix_hash
+from .base import Words, durable, forget, give_back, mix, powers, prefix_hash
 
-GRAM = 32
+#: Units of an anchor string and of a window: bytes, and words of a passage.
+GRAM, GRAM_WORDS, PASSAGE = 32, 8, 51
+BYTES, WORDS = 0, 1
+CLASS = ["k", "h", "s", "e", "g"]
 
 
-def anchors(data: np.ndarray, width: int):
-    """(x, s, e, gram hash, span hash) of each anchor: its windows start at x+s .. x+e."""
-    n, w = len(data), width - GRAM + 1
-    c = prefix_hash(data.astype(np.uint64) + np.uint64(1))
+def anchors(values: np.ndarray, width: int, gram_size: int = GRAM):
+    """(x, s, e, gram hash, span hash) of each anchor in a sequence: its windows start at x+s .. x+e."""
+    n, w = len(values), width - gram_size + 1
+    c = prefix_hash(values)
     inv = powers(n + 1)[1]
-    gram = mix((c[GRAM:] - c[:-GRAM]) * inv[: n - GRAM + 1])
+    gram = mix((c[gram_size:] - c[:-gram_size]) * inv[: n - gram_size + 1])
     key = (gram & np.uint64(0xFFFFFFFF00000000)) | np.arange(len(gram), dtype=np.uint64)
     padded = np.full(-(-len(key) // w) * w, np.iinfo(np.uint64).max, np.uint64)
     padded[: len(key)] = key
@@ -51,32 +61,45 @@ def anchors(data: np.ndarray, width: int):
     return at, first - at, last - at, gram[at].view(np.int64), span.view(np.int64)
 
 
-def anchor_table(docs: DataFrame, width: int) -> DataFrame:
+def anchor_table(docs: DataFrame, width: int, passage: int) -> DataFrame:
+    """(k, d, t, x, s, e, a, z, h, g): anchors over bytes and over words; a, z are the span's bytes."""
+
+    def both(raw: np.ndarray):
+        if len(raw) >= width:
+            x, s, e, h, g = anchors(raw.astype(np.uint64) + np.uint64(1), width)
+            yield BYTES, x, s, e, x + s, x + e + width, h, g
+        if len(raw) >= 2 * passage - 1:
+            words = Words(np.append(raw, np.uint8(32)), np.zeros(1, np.int64))
+            if len(words.s) >= passage:
+                x, s, e, h, g = anchors(words.hashes(), passage, GRAM_WORDS)
+                yield WORDS, x, s, e, words.s[x + s], words.e[x + e + passage - 1], h, g
+
     def run(batches):
         for b in batches:
-            parts, rows = [], []
+            parts, rows, kinds, size = [], [], [], 0
             d, t = np.asarray(b.column("d")), np.asarray(b.column("t"))
-            size = 0
 
             def out():
-                cols = [np.concatenate(z) for z in zip(*parts)]
-                k = np.repeat(rows, [len(p[0]) for p in parts])  # noqa: B023
-                arrays = [pa.array(d[k]), pa.array(t[k]), *(pa.array(z.astype(np.int32)) for z in cols[:3]), pa.array(cols[3]), pa.array(cols[4])]  # noqa: B023
-                return pa.RecordBatch.from_arrays(arrays, ["d", "t", "x", "s", "e", "h", "g"])
+                cols, n = [np.concatenate(z) for z in zip(*parts)], [len(p[0]) for p in parts]  # noqa: B023
+                i = np.repeat(rows, n)  # noqa: B023
+                arrays = [pa.array(np.repeat(kinds, n).astype(np.int8)), pa.array(d[i]), pa.array(t[i]), *(pa.array(z.astype(np.int32)) for z in cols[:5]), pa.array(cols[5]), pa.array(cols[6])]  # noqa: B023
+                return pa.RecordBatch.from_arrays(arrays, ["k", "d", "t", "x", "s", "e", "a", "z", "h", "g"])
 
             for i, text in enumerate(b.column("b")):
-                data = np.frombuffer(text.as_buffer(), np.uint8)
-                if len(data) >= width:
-                    parts.append(anchors(data, width))
+                for kind, *cols in both(np.frombuffer(text.as_buffer(), np.uint8)):
+                    parts.append(cols)
                     rows.append(i)
-                    size += len(parts[-1][0])
+                    kinds.append(kind)
+                    size += len(cols[0])
                 if size > 50_000:
                     yield out()
-                    parts, rows, size = [], [], 0
+                    parts, rows, kinds, size = [], [], [], 0
             if parts:
                 yield out()
+            give_back()
 
-    return docs.where(F.length("b") >= width).select("d", "t", "b").mapInArrow(run, "d long, t long, x int, s int, e int, h long, g long")
+    long_enough = docs.where(F.length("b") >= min(width, 2 * passage - 1)).select("d", "t", "b")
+    return long_enough.mapInArrow(run, "k byte, d long, t long, x int, s int, e int, a int, z int, h long, g long")
 
 
 class Suffixes:
@@ -89,6 +112,7 @@ class Suffixes:
         self.right, self.left = [width + x for x in e], [-x for x in s]
         data = np.frombuffer(self.raw, np.uint8)
         self.c = array("Q", prefix_hash(data.astype(np.uint64) + np.uint64(1)).tobytes())
+        self.power = powers(len(data) + 1)[0]
 
     def _same(self, i: int, j: int, n: int, back: bool) -> bool:
         a, b = (self.mid[i] - n, self.mid[j] - n) if back else (self.mid[i], self.mid[j])
@@ -96,7 +120,7 @@ class Suffixes:
             a, b = b, a
         # hash(a) * R**(b-a) == hash(b), both without their offsets
         m = (1 << 64) - 1
-        return ((self.c[a + n] - self.c[a]) * int(_power(b - a)) - (self.c[b + n] - self.c[b])) & m == 0
+        return ((self.c[a + n] - self.c[a]) * int(self.power[b - a]) - (self.c[b + n] - self.c[b])) & m == 0
 
     def common(self, i: int, j: int, back: bool) -> int:
         """Length of the common extension."""
@@ -131,11 +155,6 @@ class Suffixes:
         return o, [0] + [self.checked(o[k - 1], o[k], back) for k in range(1, len(o))]
 
 
-@functools.lru_cache(1 << 16)
-def _power(n: int) -> int:
-    return int(powers(n + 1)[0][n])
-
-
 def repeated_offsets(spans: list[bytes], s: list[int], e: list[int], width: int) -> list[list[tuple[int, int]]]:
     """For each span the runs of window offsets whose window also occurs in another span."""
     m, suffixes = len(spans), Suffixes(spans, s, e, width)
@@ -163,39 +182,68 @@ def repeated_offsets(spans: list[bytes], s: list[int], e: list[int], width: int)
     return out
 
 
-def class_repeats(spans: DataFrame, width: int) -> DataFrame:
-    """From (h, piece, pieces, d, t, x, s, e, span) sorted by (h, piece): repeated offsets, and digests where pieces > 1."""
-    names = ["d", "t", "x", "lo", "hi", "digest"]
+def window_hashes(span: bytes, passage: int) -> np.ndarray:
+    """Hash of each window of ``passage`` words of a span."""
+    h = Words(np.frombuffer(span + b" ", np.uint8), np.zeros(1, np.int64)).hashes()
+    c, n = prefix_hash(h), len(h) - passage + 1
+    return mix((c[passage:] - c[:-passage]) * powers(len(h) + 1)[1][:n])
+
+
+def shared_passages(group: list[dict], passage: int) -> list[list[tuple[int, int]]]:
+    """For each span the runs of word offsets whose window another document has, too."""
+    hashes, owner = [window_hashes(r["span"], passage).tolist() for r in group], {}
+    for r, own in zip(group, hashes):
+        doc = True if r["multi"] else (r["d"], r["t"])
+        for h in own:
+            if owner.setdefault(h, doc) != doc:
+                owner[h] = True
+    out = []
+    for r, own in zip(group, hashes):
+        runs: list[tuple[int, int]] = []
+        for o, h in enumerate(own, r["s"]):
+            if owner[h] is True:
+                runs[-1:] = [(runs[-1][0], o)] if runs and runs[-1][1] == o - 1 else [*runs[-1:], (o, o)]
+        out.append(runs)
+    return out
+
+
+def class_repeats(spans: DataFrame, width: int, passage: int) -> DataFrame:
+    """From spans with their class, sorted by (k, h, piece): repeated offsets, and digests of windows where pieces > 1."""
+    names = [*CLASS, "d", "t", "lo", "hi", "digest", "multi"]
+    schema = pa.schema([("k", pa.int8()), ("h", pa.int64()), ("s", pa.int32()), ("e", pa.int32()), ("g", pa.int64()), ("d", pa.int64()), ("t", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32()), ("digest", pa.binary()), ("multi", pa.bool_())])
 
     def rows(group: list[dict]):
-        s, e = [r["s"] for r in group], [r["e"] for r in group]
-        ids = [(r["d"], r["t"], r["x"]) for r in group]
+        ids = [(*(r[c] for c in CLASS), r["d"], r["t"]) for r in group]
         if len(group) > 1:
-            for k, runs in zip(ids, repeated_offsets([r["span"] for r in group], s, e, width)):
+            words = group[0]["k"] == WORDS
+            found = shared_passages(group, passage) if words else repeated_offsets([r["span"] for r in group], [r["s"] for r in group], [r["e"] for r in group], width)
+            for k, runs in zip(ids, found):
                 for lo, hi in runs:
-                    yield (*k, lo, hi, None)
+                    yield (*k, lo, hi, None, None)
         if group[0]["pieces"] > 1:
             for r, k in zip(group, ids):
+                windows = window_hashes(r["span"], passage) if r["k"] == WORDS else None
                 for o in range(r["s"], r["e"] + 1):
                     at = o - r["s"]
-                    yield (*k, o, o, hashlib.blake2b(r["span"][at : at + width], digest_size=16).digest())
+                    cut = r["span"][at : at + width] if windows is None else windows[at : at + 1].tobytes()
+                    yield (*k, o, o, hashlib.blake2b(cut, digest_size=16).digest(), r["multi"])
 
     def pack(out):
-        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], names)
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), schema)], names)
 
     def run(batches):
         group, out = [], []
         for b in batches:
             for at in range(0, b.num_rows, 1000):
                 for r in b.slice(at, 1000).to_pylist():
-                    if group and (group[0]["h"], group[0]["piece"]) != (r["h"], r["piece"]):
+                    if group and any(group[0][c] != r[c] for c in ("k", "h", "piece")):
                         out += rows(group)
                         group = []
                     group.append(r)
                     if len(out) > 20_000:
                         yield pack(out)
                         out = []
+            give_back()
         if group:
             for x in rows(group):
                 out.append(x)
@@ -205,34 +253,42 @@ def class_repeats(spans: DataFrame, width: int) -> DataFrame:
         if out:
             yield pack(out)
 
-    return spans.mapInArrow(run, "d long, t long, x int, lo int, hi int, digest binary")
-
-
-def covered(docs: DataFrame, width: int = 400, most_classes: int = 16_384) -> DataFrame:
-    """(d, t, cuts): for each document with repeated bytes the intervals (start, end) that repeated windows cover."""
-    found = durable(anchor_table(docs, width), "anchors")
-    shared = found.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h")
-    met = durable(found.join(shared, "h"), "met-anchors")
-    classes = met.groupBy("h", "s", "e", "g").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("d", "t", "x")).alias("rep"))
-    classes = durable(classes, "span-classes")
-    full = classes.where("n > 1").select("h", "s", "e", "g")
-    cuts = met.join(full, ["h", "s", "e", "g"]).select("d", "t", (F.col("x") + F.col("s")).alias("a"), (F.col("x") + F.col("e") + width).alias("z"))
-    several = durable(classes.groupBy("h").agg(F.count(F.lit(1)).alias("m")).where("m > 1"), "several-classes")
-    asked = classes.join(several, "h").select(
-        "h", F.ceil(F.col("m") / most_classes).cast("int").alias("pieces"), F.col("g"), "s", "e", "n", F.col("rep.d").alias("d"), F.col("rep.t").alias("t"), F.col("rep.x").alias("x")
-    )
-    asked = asked.withColumn("piece", F.pmod(F.xxhash64("g", "s", "e"), "pieces").cast("int"))
-    wanted = durable(asked.groupBy("d", "t").agg(F.collect_list(F.struct("h", "piece", "pieces", "x", "s", "e", "n")).alias("w")), "wanted-spans")
+    return spans.mapInArrow(run, "k byte, h long, s int, e int, g long, d long, t long, lo int, hi int, digest binary, multi boolean")
+
+
+def covered(docs: DataFrame, width: int = 400, most_classes: int = 16_384, passage: int = PASSAGE) -> DataFrame:
+    """(d, t, cuts, passages): byte intervals (a, z) that repeated windows cover, word intervals of shared passages."""
+    found = durable(anchor_table(docs, width, passage), "anchors")
+    doc = F.struct("d", "t")
+    classes = found.groupBy(*CLASS).agg(F.count(F.lit(1)).alias("n"), F.min(doc).alias("lo"), F.max(doc).alias("hi"), F.min(F.struct("d", "t", "x", "a", "z")).alias("rep"))
+    multi = F.when(F.col("k") == BYTES, F.col("n") > 1).otherwise(F.col("lo") != F.col("hi"))
+    classes = durable(classes.withColumn("multi", multi), "span-classes")
+    unit = lambda kind: F.when(F.col("k") == BYTES, F.lit(width)).otherwise(F.lit(passage))
+    full = found.join(classes.where("multi").select(*CLASS), CLASS)
+    full = durable(full.select("k", "d", "t", (F.col("x") + F.col("s")).alias("a"), (F.col("x") + F.col("e") + unit("k")).alias("z")).distinct(), "whole-spans")
+    several = classes.groupBy("k", "h").agg(F.count(F.lit(1)).alias("m"), F.min("lo").alias("from"), F.max("hi").alias("to"))
+    several = several.where((F.col("m") > 1) & ((F.col("k") == BYTES) | (F.col("from") != F.col("to")))).select("k", "h", "m")
+    asked = classes.join(durable(several, "several-classes"), ["k", "h"])
+    asked = asked.withColumn("pieces", F.ceil(F.col("m") / most_classes).cast("int")).withColumn("piece", F.pmod(F.xxhash64("g", "s", "e"), "pieces").cast("int"))
+    item = F.struct(*CLASS, "piece", "pieces", "multi", "rep.a", "rep.z")
+    wanted = durable(asked.groupBy("rep.d", "rep.t").agg(F.collect_list(item).alias("w")), "wanted-spans")
     # Repeated texts have one row each in docs; one of them gives the span.
-    cut = lambda w: F.struct(*[w[c].alias(c) for c in ("h", "piece", "pieces", "x", "s", "e", "n")], F.substring("b", w["x"] + w["s"] + 1, w["e"] - w["s"] + width).alias("span"))
-    spans = docs.join(wanted, ["d", "t"]).select("d", "t", F.explode(F.transform("w", cut)).alias("w")).select("d", "t", "w.*")
-    spans = spans.repartition("h", "piece").sortWithinPartitions("h", "piece", "d", "t", "x")
-    hits = durable(class_repeats(spans, width), "repeats")
-    local = hits.where("digest IS NULL").select("d", "t", "x", "lo", "hi")
-    twice = hits.where("digest IS NOT NULL").groupBy("digest").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("digest")
-    across = hits.where("digest IS NOT NULL").join(twice, "digest").select("d", "t", "x", "lo", "hi")
-    parts = local.unionByName(across).select("d", "t", (F.col("x") + F.col("lo")).alias("a"), (F.col("x") + F.col("hi") + width).alias("z"))
-    return durable(cuts.unionByName(parts).groupBy("d", "t").agg(F.collect_set(F.struct("a", "z")).alias("cuts")), "cuts")
+    cut = lambda w: F.struct(*[w[c].alias(c) for c in (*CLASS, "piece", "pieces", "multi")], F.substring("b", w["a"] + 1, w["z"] - w["a"]).alias("span"))
+    spans = docs.join(wanted, ["d", "t"]).select("d", "t", F.explode(F.transform("w", cut)).alias("w")).select("d", "t", "w.*").dropDuplicates([*CLASS])
+    spans = spans.repartition("k", "h", "piece").sortWithinPartitions("k", "h", "piece", "d", "t", "s", "e", "g")
+    hits = durable(class_repeats(spans, width, passage), "repeats")
+    forget(wanted)
+    twice = hits.where("digest IS NOT NULL").groupBy("k", "digest").agg(F.count(F.lit(1)).alias("n"), F.min(doc).alias("lo"), F.max(doc).alias("hi"), F.max("multi").alias("multi"))
+    twice = twice.where(F.when(F.col("k") == BYTES, F.col("n") > 1).otherwise(F.col("multi") | (F.col("lo") != F.col("hi")))).select("k", "digest")
+    runs = hits.where("digest IS NULL").select(*CLASS, "lo", "hi").unionByName(hits.join(twice, ["k", "digest"]).select(*CLASS, "lo", "hi"))
+    # Back from a class to its members, of which those in several documents are known whole.
+    runs = durable(runs.join(classes.where(~F.col("multi")).select(*CLASS), CLASS, "left_semi"), "runs")
+    parts = found.join(runs, CLASS).select("k", "d", "t", (F.col("x") + F.col("lo")).alias("a"), (F.col("x") + F.col("hi") + unit("k")).alias("z"))
+    both = F.struct("a", "z")
+    out = full.unionByName(parts).groupBy("d", "t").agg(F.collect_set(F.when(F.col("k") == BYTES, both)).alias("cuts"), F.collect_set(F.when(F.col("k") == WORDS, both)).alias("passages"))
+    out = durable(out, "cuts")
+    forget(found, classes, full, hits, runs)
+    return out
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -267,15 +323,20 @@ def _cut(data: pa.Array, starts: pa.Array, ends: pa.Array) -> pa.Array:
 
 
 def remove_repeats(docs: DataFrame, width: int = 400) -> DataFrame:
-    """``docs`` plus n_bytes, n_removed, n_spans and ``kept`` (binary: what is left)."""
-    rows = keyed(docs)
+    """``docs`` plus n_bytes, n_removed, n_spans, ``kept`` (binary: what is left) and n_passage_words."""
+    names = ["n_bytes", "n_removed", "n_spans", "kept", "n_passage_words"]
+    given = [c for c in docs.columns if c.lower() not in names]
+    rows = keyed(docs.select(F.struct(*given).alias("row"), "doc_id", "text"))
     cuts = covered(rows.select("d", "t", "b"), width)
     none = F.array().cast("array<int>")
     out = rows.join(cuts, ["d", "t"], "left")
-    out = out.withColumn("_o", _cut("b", F.coalesce(F.transform("cuts", lambda c: c["a"]), none), F.coalesce(F.transform("cuts", lambda c: c["z"]), none)))
-    return out.select(*docs.columns, "_o.*")
+    out = out.withColumn("o", _cut("b", F.coalesce(F.transform("cuts", lambda c: c["a"]), none), F.coalesce(F.transform("cuts", lambda c: c["z"]), none)))
+    # Length of the union of the intervals, taken in order.
+    step = lambda u, c: F.struct((u["n"] + F.greatest(c["z"] - F.greatest(c["a"], u["end"]), F.lit(0))).alias("n"), F.greatest(c["z"], u["end"]).alias("end"))
+    words = F.aggregate(F.array_sort("passages"), F.struct(F.lit(0).alias("n"), F.lit(0).alias("end")), step, lambda u: u["n"].cast("long"))
+    return out.select("row.*", "o.*", F.coalesce(words, F.lit(0).cast("long")).alias("n_passage_words"))
 
 
 def digest(docs: DataFrame, width: int = 400) -> DataFrame:
     out = remove_repeats(docs.select("doc_id", "text"), width)
-    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), "n_passage_words")
