@@ -7,7 +7,8 @@ only lines of repeated keys are joined, so a line that half the corpus holds is
 adaptive execution may split.
 
 Defined cases: each row is one document, also when ids repeat (then every row of the largest id keeps the line); a
-null id ranks below all others; null or empty text is one empty line, and comes back as it was.
+null id ranks below all others; null or empty text is one empty line, and comes back as it was; extra columns come back
+as given, but for any named ``_lines`` or ``_dropped``, which the results replace.
 """
 from __future__ import annotations
 
@@ -60,12 +61,15 @@ def drop_repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5)
         .agg(F.collect_set("i").alias("_lost"))
     )
     lost = durable(lost, "line-losses")
-    lines, gone = lines_of(F.col("text")), F.coalesce("_lost", F.array().cast("array<int>"))
-    marked = docs.select("*", *doc).join(lost, ["_d", "_t"], "left")
-    cut = F.array_join(F.filter(lines, lambda x, i: ~F.array_contains(gone, i)), "\n")
+    given = [c for c in docs.columns if c.lower() not in ("_lines", "_dropped")]
+    marked = docs.select(F.struct(*given).alias("row"), *doc).join(lost, ["_d", "_t"], "left")
+    text, gone = F.col("row.text"), F.coalesce("_lost", F.array().cast("array<int>"))
+    lines = lines_of(text)
+    # Positions that stay, by one pass over each list.
+    stay = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone)
+    cut = F.when(F.size(gone) > 0, F.array_join(F.transform(stay, lambda i: F.get(lines, i)), "\n")).otherwise(text)
     return marked.select(
-        *[F.when(F.size(gone) > 0, cut).otherwise(F.col("text")).alias(c) if c == "text" else F.col(c) for c in docs.columns],
-        F.size(lines).cast("long").alias("_lines"), F.size(gone).cast("long").alias("_dropped"),
+        *[cut.alias(c) if c.lower() == "text" else F.col("row").getField(c).alias(c) for c in given], F.size(lines).cast("long").alias("_lines"), F.size(gone).cast("long").alias("_dropped")
     )
 
 

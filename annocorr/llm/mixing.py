@@ -9,7 +9,8 @@ over its documents, and part of a pass by seeded hash order: hash buckets are su
 one bucket per pattern where the quota ends, so that no source is ordered in one task.
 
 Defined cases: a null source is a source (last in order); null text has size 0; an empty table gives an empty mix; rows
-that repeat are separate documents (equal id and text share one place in the order, hence one fate).
+that repeat are separate documents (equal id and text share one place in the order, hence one fate). Extra columns come
+back as given, but for any that bears the name of a result (``RESULTS``), which the result replaces.
 """
 from __future__ import annotations
 
@@ -21,6 +22,7 @@ from pyspark.sql import functions as F
 from .base import durable, n_words
 
 BUCKETS = 4096
+RESULTS = ("size", "source_size", "target", "taken", "passes")
 NO_SOURCE = "\U0010ffff\U0010ffff"
 
 
@@ -95,8 +97,9 @@ def mix(docs: DataFrame, pattern: str | None = None, weights: dict[str, float] |
     members = F.col(pattern) if pattern else F.array("source")
     members = F.array_sort(F.array_distinct(F.transform(members, lambda s: F.coalesce(s, F.lit(NO_SOURCE)))))
     order = F.xxhash64(F.lit(seed), "doc_id", F.xxhash64("text"))
-    rows = docs.withColumn("size", n_words(F.col("text"))).withColumn("_p", members)
-    rows = rows.withColumn("_h", order).withColumn("_b", F.pmod(F.shiftrightunsigned("_h", 20), F.lit(BUCKETS)).cast("int"))
+    given = [c for c in docs.columns if c.lower() not in RESULTS]
+    rows = docs.select(F.struct(*given).alias("row"), n_words(F.col("text")).alias("size"), members.alias("_p"), order.alias("_h"))
+    rows = rows.withColumn("_b", F.pmod(F.shiftrightunsigned("_h", 20), F.lit(BUCKETS)).cast("int"))
     slim = durable(rows.select("_p", "_b", "_h", "size"), "mix-sizes")
     by_bucket = durable(slim.groupBy("_p", "_b").agg(F.sum("size").alias("w"), F.count(F.lit(1)).alias("n")), "mix-buckets")
     by_pattern = durable(by_bucket.groupBy("_p").agg(F.sum("w").alias("w")), "mix-patterns")
@@ -130,16 +133,22 @@ def mix(docs: DataFrame, pattern: str | None = None, weights: dict[str, float] |
     ranked = same.withColumn("_sum", F.sum("w").over(Window.partitionBy("_p").orderBy("_h")))
     last = ranked.where(F.col("_sum") <= F.col("_rest")).groupBy("_p").agg(F.max("_h").alias("_eh"), F.max("_sum").alias("_in"))
     ends = durable(edge.join(last, "_p", "left").withColumn("_short", F.col("_rest") - F.coalesce("_in", F.lit(0))).drop("_rest", "_in"), "mix-ends")
-    # What is still missing is met by the one document left whose size comes nearest.
+    # What is still missing is met by documents left, the largest that fits first and one of a size; or by the one whose
+    # size comes nearest, where that is nearer. At most as many sizes are listed as words are missing.
     in_part = (F.col("_b") < F.col("_eb")) | ((F.col("_b") == F.col("_eb")) & F.coalesce(F.col("_h") <= F.col("_eh"), F.lit(False)))
     left = slim.join(F.broadcast(ends), "_p").where(~in_part & (F.abs(F.col("size") - F.col("_short")) < F.col("_short")))
-    nearest = left.groupBy("_p").agg(F.min(F.struct(F.abs(F.col("size") - F.col("_short")).alias("d"), F.col("_h").alias("h"))).alias("x"))
+    sizes = left.groupBy("_p", "_short", "size").agg(F.min("_h").alias("h"))
+    fits = F.collect_list(F.when(F.col("size") <= F.col("_short"), F.struct("size", "h")))
+    filled = sizes.groupBy("_p", "_short").agg(F.min(F.struct(F.abs(F.col("size") - F.col("_short")).alias("d"), "h")).alias("x"), F.sort_array(fits, False).alias("all"))
+    add = lambda u, c: F.when(c["size"] <= u["rest"], F.struct((u["rest"] - c["size"]).alias("rest"), F.concat(u["h"], F.array(c["h"])).alias("h"))).otherwise(u)
+    filled = filled.withColumn("y", F.aggregate("all", F.struct(F.col("_short").alias("rest"), F.array().cast("array<long>").alias("h")), add))
+    filled = filled.select("_p", F.when(F.col("y.rest") <= F.col("x.d"), F.col("y.h")).otherwise(F.array("x.h")).alias("_nh"))
     # One row per pattern, as many as max_patterns allows.
-    fate = durable(plan.join(ends, "_p", "left").join(nearest.select("_p", F.col("x.h").alias("_nh")), "_p", "left"), "mix-plan")
-    in_part = F.coalesce(in_part, F.lit(False)) | F.coalesce(F.col("_h") == F.col("_nh"), F.lit(False))
+    fate = durable(plan.join(ends, "_p", "left").join(filled, "_p", "left"), "mix-plan")
+    in_part = F.coalesce(in_part, F.lit(False)) | F.coalesce(F.array_contains("_nh", F.col("_h")), F.lit(False))
     out = rows.join(F.broadcast(fate), "_p")
     taken = F.col("size") * (F.col("_passes") + F.when(in_part, 1).otherwise(0))
-    return out.select(*docs.columns, "size", "source_size", "target", taken.alias("taken"), (F.col("_passes") + F.when(in_part, 1).otherwise(0)).cast("int").alias("passes"))
+    return out.select("row.*", "size", "source_size", "target", taken.alias("taken"), (F.col("_passes") + F.when(in_part, 1).otherwise(0)).cast("int").alias("passes"))
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .base import Words, held_out, mix, powers, prefix_hash, runs_of
+from .base import Words, give_back, held_out, mix, powers, prefix_hash, runs_of
 
 BITS = 18
 _shape = np.arange(256, dtype=np.uint64) + 1
@@ -166,11 +166,14 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", max_labell
 
 def with_score(docs: DataFrame, model: NbSvm, name: str = "score") -> DataFrame:
     """``docs`` with a score from 0 to 1 for each whole text."""
-    sent = docs.sparkSession.sparkContext.broadcast(model)
+    # Plain values: a class would be looked up by name, and executors have no copy of this package.
+    sent = docs.sparkSession.sparkContext.broadcast((model.weights, model.ratio, model.bias, model.slope, model.offset))
 
     @F.arrow_udf(T.DoubleType())
     def score(text: pa.Array) -> pa.Array:
-        return pa.array(sent.value.scores(indicators(text)), pa.float64())
+        got = pa.array(NbSvm(*sent.value).scores(indicators(text)), pa.float64())
+        give_back()
+        return got
 
     return docs.withColumn(name, score(F.col("text")))
 

@@ -201,14 +201,15 @@ def redrawn(found: DataFrame, key: str) -> DataFrame:
         now = now.drop("made").join(again, ["kind", "canon"], "left").select("kind", "canon", (F.col("attempt") + F.coalesce("again", F.lit(0))).alias("attempt"))
 
 
-def replace_entities(docs: DataFrame, key: str = "surrogate-key") -> DataFrame:
-    """``docs`` with entities of ``text`` replaced, plus ``n_entities``."""
+def replace_entities(docs: DataFrame, key: str) -> DataFrame:
+    """``docs`` with entities of ``text`` replaced, plus ``n_entities``; ``key`` is the secret that draws the surrogates."""
+    given = [c for c in docs.columns if c.lower() != "n_entities"]
     found = durable(entities(docs), "entities")
     extra = durable(redrawn(found, key), "redrawn")
     matches = F.when(F.col("text").rlike(HINT), F.regexp_extract_all("text", F.lit(ANY), F.lit(0))).otherwise(F.array().cast("array<string>"))
     matches = F.transform(F.coalesce(matches, F.array().cast("array<string>")), lambda m: F.struct(m.alias("m"), kind_of(m).alias("kind")))
     matches = F.transform(matches, lambda x: F.struct(x["m"].alias("m"), x["kind"].alias("kind"), canonical(x["kind"], x["m"]).alias("canon"), F.when(x["kind"] == "person", first_name(x["m"])).alias("first")))
-    rows = docs.withColumn("_m", matches)
+    rows = docs.select(F.struct(*given).alias("row"), "doc_id", "text", matches.alias("_m"))
     row = [F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_d"), F.xxhash64(F.lit(4), "text").alias("_t")]
     if extra.isEmpty():
         attempt = lambda kind, canon: F.lit(0)
@@ -250,8 +251,9 @@ def replace_entities(docs: DataFrame, key: str = "surrogate-key") -> DataFrame:
     # The last gap has no match behind it.
     put = F.array_join(F.zip_with(gaps, F.transform("_m", one), lambda g, s: F.concat(g, F.coalesce(s, F.lit("")))), "")
     text = F.when(F.exists("_m", lambda x: x["kind"] != "plain"), put).otherwise(F.col("text"))
-    return rows.select(*[text.alias(c) if c == "text" else F.col(c) for c in docs.columns], F.size(F.filter("_m", lambda x: x["kind"] != "plain")).cast("long").alias("n_entities"))
+    return rows.select(*[text.alias(c) if c.lower() == "text" else F.col("row").getField(c).alias(c) for c in given], F.size(F.filter("_m", lambda x: x["kind"] != "plain")).cast("long").alias("n_entities"))
 
 
 def digest(docs: DataFrame) -> DataFrame:
-    return replace_entities(docs.select("doc_id", "text"))
+    """The query's own key is public, as its results are."""
+    return replace_entities(docs.select("doc_id", "text"), "public-query-key")

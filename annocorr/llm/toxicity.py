@@ -251,16 +251,16 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", max_labelled
 
 def with_score(docs: DataFrame, model: Toxicity, name: str = "toxicity") -> DataFrame:
     used = np.flatnonzero(model.lex).astype(np.int32)
-    sent = docs.sparkSession.sparkContext.broadcast((used, model.lex[used], model.trees, model.knots, model.rates))
+    sent = docs.sparkSession.sparkContext.broadcast((used, model.lex[used], model.trees.base, model.trees.split, model.knots, model.rates))
     held: dict[str, Toxicity] = {}
 
     @F.arrow_udf(T.DoubleType())
     def score(text: pa.Array) -> pa.Array:
         if not held:
-            used, weight, trees, knots, rates = sent.value
+            used, weight, base, split, knots, rates = sent.value
             lex = np.zeros(1 << SLOTS, np.float32)
             lex[used] = weight
-            held["m"] = Toxicity(lex, trees, knots, rates)
+            held["m"] = Toxicity(lex, Trees(base, split), knots, rates)
         return pa.array(held["m"].scores(text), pa.float64())
 
     return docs.withColumn(name, score(F.col("text")))

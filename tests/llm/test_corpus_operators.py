@@ -239,7 +239,7 @@ def test_surrogates(spark):
             (3, "Mrs Ann Doe met Г-жа Анна Петрова"), (4, None), (5, ""), (6, "clean text, Version 2.0."), (6, "clean text, Version 2.0.")]
     df = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, kind string")
     got = defaultdict(list)
-    for r in surrogates.replace_entities(df).collect():
+    for r in surrogates.replace_entities(df, "k").collect():
         got[r.doc_id].append(r)
     one, two = got[1][0].text, got[2][0].text
     assert got[1][0].n_entities == 4 and got[2][0].n_entities == 4 and got[6][0].n_entities == 0 and len(got[6]) == 2

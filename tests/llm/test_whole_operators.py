@@ -29,13 +29,13 @@ def test_more_entities_than_first_surrogates(spark, monkeypatch):
     monkeypatch.setattr(surrogates, "SYLLABLES", {"latin": ["ba", "den"] * 8, "cyrillic": ["ба", "ден"] * 8})
     a = string.ascii_lowercase
     rows = [(i, f"Mr Qu{a[i % 26]}{a[i // 26]}") for i in range(60)] + [(100 + i, f"x@host{i}.org") for i in range(100)]
-    got = {r.doc_id: r.text for r in surrogates.replace_entities(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    got = {r.doc_id: r.text for r in surrogates.replace_entities(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()}
     assert len(set(got.values())) == 160 and not set(got.values()) & {t for _, t in rows}
 
 
 def test_spellings_of_one_entity_share_a_surrogate(spark):
     text = "Mr Smith, Mr. Smith and Mr John Smith; John Smith came, Smith's SMITH smith Smithson. +1 202-555-0171 or (202) 555-0171. Г-н Иван Котов, Котов"
-    out = surrogates.replace_entities(spark.createDataFrame([(1, text), (2, "Smith and John stay here, Mrs Smith")], "doc_id long, text string")).collect()
+    out = surrogates.replace_entities(spark.createDataFrame([(1, text), (2, "Smith and John stay here, Mrs Smith")], "doc_id long, text string"), "k").collect()
     got = {r.doc_id: r.text for r in out}
     m = re.fullmatch(r"Mr (\w+), Mr\. (\w+) and Mr (\w+) (\w+); (\w+) (\w+) came, (\w+)'s (\w+) smith Smithson\. \+1 (\d{3}-\d{3}-\d{4}) or (\(\d{3}\) \d{3}-\d{4})\. Г-н (\w+) (\w+), (\w+)", got[1]).groups()
     assert len({m[0], m[1], m[3], m[5], m[6], m[7].capitalize()}) == 1 and m[7].isupper() and m[2] == m[4] and m[11] == m[12]
