@@ -20,24 +20,30 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that recur across documents stay once; ``n_chars`` follows the text."""
-    cut = line_dedup.drop_repeated_lines(docs)
-    n = F.when(F.col("_dropped") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
-    return cut.select(*[n.alias(c) if c == "n_chars" else F.col(c) for c in docs.columns])
+    cut = line_dedup.drop_repeated_lines(docs.select("doc_id", "text", F.struct(*docs.columns).alias("row")))
+    n = F.when(F.col("_dropped") > 0, F.char_length("text").cast("long")).otherwise(F.col("row.n_chars"))
+    new = {"text": F.col("text"), "n_chars": n}
+    return cut.select(*[new.get(c, F.col("row").getField(c)).alias(c) for c in docs.columns])
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest id of each group of documents that link by five-word shingles at 0.8 or more."""
-    groups = durable(ngram_join.link_components(docs.select("doc_id", "text"), 5, 8, 10), "near-groups")
-    kept = docs.join(groups.where("doc_id = component_id").select("doc_id").distinct(), "doc_id", "left_semi")
-    if not groups.where("component_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").isEmpty():
-        kept = kept.dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id IS NULL")).select(*docs.columns)
+    """One document of each group that links by five-word shingles at 0.8 or more: that of the smallest id.
+
+    Rows count for themselves: where an id is null or stands twice, row numbers (of a written step) take the ids' place.
+    """
+    ids = docs.agg(F.count(F.lit(1)).alias("rows"), F.count_distinct("doc_id").alias("ids")).first()
+    if ids["rows"] == ids["ids"]:
+        groups = durable(ngram_join.link_components(docs.select("doc_id", "text"), 5, 8, 10), "near-groups")
+        return docs.join(groups.where("doc_id = component_id").select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
+    rows = durable(docs.select(F.struct(*docs.columns).alias("row"), F.monotonically_increasing_id().alias("doc_id"), "text"), "near-rows")
+    groups = durable(ngram_join.link_components(rows.select("doc_id", "text"), 5, 8, 10), "near-groups")
+    return rows.join(groups.where("doc_id = component_id").select("doc_id"), "doc_id", "left_semi").select("row.*")
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes it."""
-    taken = mixing.mix(docs).where("passes > 0")
-    return taken.withColumn("__pass", F.explode(F.sequence(F.lit(1), "passes"))).select(*docs.columns)
+    taken = mixing.mix(docs.select("doc_id", "text", "source", F.struct(*docs.columns).alias("row"))).where("passes > 0")
+    return taken.select(F.explode(F.array_repeat("row", F.col("passes"))).alias("row")).select("row.*")
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
