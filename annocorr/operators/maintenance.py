@@ -3,6 +3,10 @@
 State holds the frequent data patterns, the frequent (annotation, data pattern) pairs and the frequent annotation sets,
 each with its exact count, and the frequency of every annotation. Rules follow from these by joins, so lift and
 conviction are judged anew after every batch (they may turn either way where support and confidence cannot).
+
+Large tables grow by append: a batch is written beside what is there, and the parts are written together once there are
+``MOST_PARTS`` of them. The annotation index (annotation to tuples with their items, in folders by a bucket of the
+annotation) is what discovery reads: of the buckets that hold a newly annotated, frequent annotation, nothing else.
 """
 from __future__ import annotations
 
@@ -12,9 +16,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.measures import CONFIDENCE, SUPPORT, Fraction, at_least
-from ..sources.io import durable
+from ..sources.io import durable, fresh_path
 from . import mining as m
 
+#: Folders of the annotation index; appended parts after which a table is written anew.
+BUCKETS, MOST_PARTS = 64, 16
+
 
 @dataclass(frozen=True)
 class State:
@@ -25,9 +32,11 @@ class State:
     data: DataFrame  # pattern, n
     pairs: DataFrame  # ann, pattern, n
     sets: DataFrame  # pattern, n
+    index: DataFrame  # ann, tid, items, bucket
     min_support: Fraction = SUPPORT
     min_confidence: Fraction = CONFIDENCE
     max_len: int = 2
+    parts: int = 1  # appended parts of txn, att and index
 
     def rules(self) -> DataFrame:
         """Every valid rule with its four counts, from the stored counts alone."""
@@ -38,15 +47,41 @@ class State:
         return d2a.unionByName(m.rules_a2a(self.sets, self.total, self.min_confidence))
 
 
+def _none():
+    return F.array().cast("array<string>")
+
+
+def index_part(held: DataFrame) -> DataFrame:
+    """Of (ann, tid, items) a written part of the annotation index, in one folder per bucket."""
+    path = fresh_path(held.sparkSession, "annotation-index")
+    rows = held.select("ann", "tid", "items", F.pmod(F.xxhash64("ann"), F.lit(BUCKETS)).cast("int").alias("bucket"))
+    rows.repartition("bucket").sortWithinPartitions("bucket", "ann").write.partitionBy("bucket").parquet(path)
+    return held.sparkSession.read.schema(rows.schema).parquet(path)
+
+
+def holders(index: DataFrame, anns: DataFrame) -> DataFrame:
+    """(ann, tid, items) of some annotations; opens their folders only."""
+    buckets = anns.select(F.pmod(F.xxhash64("ann"), F.lit(BUCKETS)).cast("int").alias("b")).distinct().collect()  # at most BUCKETS
+    return index.where(F.col("bucket").isin([r["b"] for r in buckets])).join(m.small(anns.select("ann")), "ann", "left_semi").select("ann", "tid", "items")
+
+
 def build_state(txn: DataFrame, att: DataFrame, min_support: Fraction = SUPPORT, min_confidence: Fraction = CONFIDENCE, max_len: int = 2) -> State:
     txn, att = durable(txn, "txn"), durable(att.distinct(), "att")
     total = txn.count()
     return State(
         txn, att, total, durable(m.annotation_counts(att), "ann-freq"), m.frequent_data_patterns(txn, total, min_support, max_len),
-        m.mine_d2a(txn, att, total, min_support, max_len), m.mine_a2a(att, total, min_support, max_len + 1), min_support, min_confidence, max_len,
+        m.mine_d2a(txn, att, total, min_support, max_len), m.mine_a2a(att, total, min_support, max_len + 1), index_part(att.join(txn, "tid")), min_support, min_confidence, max_len,
     )
 
 
+def appended(s: State, txn: DataFrame | None = None, att: DataFrame | None = None, index: DataFrame | None = None) -> dict:
+    """The state's large tables with a written batch beside them; written together when parts are many."""
+    new = {"txn": s.txn if txn is None else s.txn.unionByName(txn), "att": s.att if att is None else s.att.unionByName(att), "index": s.index if index is None else s.index.unionByName(index)}
+    if s.parts < MOST_PARTS:
+        return new | {"parts": s.parts + 1}
+    return {"txn": durable(new["txn"], "txn"), "att": durable(new["att"], "att"), "index": index_part(new["index"]), "parts": 1}
+
+
 def classify_change(state: State, tuples: DataFrame | None, att: DataFrame | None) -> DataFrame:
     """(tid, change): case1 new and bare, case2 new and annotated, case3 old tuple with new annotations."""
     old = state.txn.select("tid")
@@ -98,7 +133,7 @@ def apply_unannotated(s: State, tuples: DataFrame) -> State:
     fresh = m.frequent_data_patterns(txn, added, s.min_support, s.max_len) if added else s.data.limit(0)
     data = _border(s.data, m.count_patterns(txn, s.data), fresh, lambda w: m.count_patterns(s.txn, w), ["pattern"])
     keep = lambda d, name: durable(_frequent(d, total, s.min_support), name)
-    return replace(s, txn=durable(s.txn.unionByName(txn), "txn"), total=total, data=keep(data, "data"), pairs=keep(s.pairs, "pairs"), sets=keep(s.sets, "sets"))
+    return replace(s, total=total, data=keep(data, "data"), pairs=keep(s.pairs, "pairs"), sets=keep(s.sets, "sets"), **appended(s, txn))
 
 
 def apply_annotated(s: State, tuples: DataFrame, att: DataFrame) -> State:
@@ -116,8 +151,8 @@ def apply_annotated(s: State, tuples: DataFrame, att: DataFrame) -> State:
     sets = _border(s.sets, m.count_patterns(mine, s.sets, "anns"), m.mine_a2a(new, added, s.min_support, s.max_len + 1), lambda w: m.count_patterns(old_sets, w, "anns"), ["pattern"])
     keep = lambda d, name: durable(_frequent(d, total, s.min_support), name)
     return replace(
-        s, txn=durable(s.txn.unionByName(txn), "txn"), att=durable(s.att.unionByName(new), "att"), total=total, ann_freq=update_ann_freq(s.ann_freq, new),
-        data=keep(data, "data"), pairs=keep(pairs, "pairs"), sets=keep(sets, "sets"),
+        s, total=total, ann_freq=update_ann_freq(s.ann_freq, new), data=keep(data, "data"), pairs=keep(pairs, "pairs"), sets=keep(sets, "sets"),
+        **appended(s, txn, new, index_part(new.join(txn, "tid"))),
     )
 
 
@@ -127,66 +162,115 @@ def update_ann_freq(freq: DataFrame, delta: DataFrame) -> DataFrame:
     return durable(both.select("ann", (F.coalesce("n", F.lit(0)) + F.coalesce("d", F.lit(0))).alias("n")), "ann-freq")
 
 
+def touched_tuples(s: State, delta: DataFrame) -> DataFrame:
+    """(tid, items, old, own): known tuples that gain annotations, with those before and those new."""
+    given = durable(delta.groupBy("tid").agg(F.collect_set("ann").alias("given")), "given")
+    n = given.count()
+    old = s.att.join(m.small(given.select("tid"), n), "tid", "left_semi").groupBy("tid").agg(F.collect_set("ann").alias("old"))
+    rows = s.txn.join(m.small(given, n), "tid").join(old, "tid", "left").withColumn("old", F.coalesce("old", _none()))
+    rows = rows.select("tid", "items", "old", F.array_except("given", "old").alias("own"))
+    return durable(rows.where(F.size("own") > 0), "touched")
+
+
 def clean_delta(s: State, delta: DataFrame) -> DataFrame:
     """New attachments only, on known tuples, once each."""
-    d = delta.select("tid", "ann").distinct().join(s.att, ["tid", "ann"], "left_anti")
-    return durable(d.join(s.txn.select("tid"), "tid", "left_semi"), "delta")
+    return touched_tuples(s, delta).select("tid", F.explode("own").alias("ann"))
+
+
+def pair_gains(s: State, touched: DataFrame) -> DataFrame:
+    """(ann, pattern, g): what each pair of an annotation and a frequent data pattern gains, stored or not."""
+    rows = touched.select("tid", F.explode("own").alias("ann"), _none().alias("pattern"), F.col("items").alias("rest"))
+    known, found = m.small(s.data.select("pattern")), None
+    for _ in range(s.max_len):
+        rows = m._grow(rows, ["ann"]).join(known, "pattern", "left_semi")
+        found = rows.select("ann", "pattern") if found is None else found.unionByName(rows.select("ann", "pattern"))
+    return found.groupBy("ann", "pattern").agg(F.count(F.lit(1)).alias("g"))
+
+
+def set_gains(s: State, touched: DataFrame, frequent: DataFrame) -> DataFrame:
+    """(pattern, g): what each set of two or more frequent annotations gains: tuples that hold it now and did not.
+
+    Covers new annotations on either side of a rule, as a set's rules follow from its count. ``frequent`` is judged after
+    the batch, so that annotations which turn frequent together count.
+    """
+    now = touched.select("tid", "own", F.explode(F.array_union("old", "own")).alias("ann")).join(m.small(frequent.select("ann")), "ann", "left_semi")
+    rows = now.groupBy("tid").agg(F.first("own").alias("own"), F.array_sort(F.collect_set("ann")).alias("rest"))
+    rows, found = rows.where(F.size("rest") > 1).select("tid", "own", _none().alias("pattern"), "rest"), None
+    for k in range(1, s.max_len + 2):
+        rows = m._grow(rows, ["own"])
+        if k > 1:
+            new = rows.where(F.arrays_overlap("pattern", "own")).select("pattern")
+            found = new if found is None else found.unionByName(new)
+    return found.groupBy("pattern").agg(F.count(F.lit(1)).alias("g"))
+
+
+def discovered(held: DataFrame, candidates: DataFrame, stored: DataFrame, by: list[str], levels: range, least) -> DataFrame | None:
+    """(*by, pattern, n) of candidates that are frequent; level by level, as every smaller pattern of one must be so.
+
+    ``held``: (tid, *by, items) of the tuples to count in; ``least`` filters counts.
+    """
+    key, found, known = [*by, "pattern"], None, stored.select(*by, "pattern")
+    for k in levels:
+        c = candidates.where(F.size("pattern") == k).select(*key)
+        if k > 1:
+            smaller = F.explode(F.transform("pattern", lambda x: F.array_except("pattern", F.array(x))))
+            parts = c.select(*by, F.col("pattern").alias("whole"), smaller.alias("pattern")).join(known, key, "left_semi")
+            c = parts.groupBy(*by, "whole").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") == k).select(*by, F.col("whole").alias("pattern"))
+        c = durable(c, f"candidates-{k}")
+        if not (n := c.count()):
+            break
+        rows = held.select("tid", *by, _none().alias("pattern"), F.col("items").alias("rest"))
+        for j in range(1, k + 1):
+            start = c.select(*by, F.slice("pattern", 1, j).alias("pattern")).distinct()
+            rows = m._grow(rows, by).join(m.small(start, n), key, "left_semi")
+        new = durable(least(rows.groupBy(*key).agg(F.count(F.lit(1)).alias("n"))), f"discovered-{k}")
+        found, known = new if found is None else found.unionByName(new), known.unionByName(new.select(*key))
+    return found
 
 
 def apply_delta(s: State, delta: DataFrame) -> State:
     """Case 3: annotations on known tuples.
 
     Stored counts gain what the newly annotated tuples T gain. New patterns can only come from T, as their numerator
-    must have grown: candidates are read off T, then counted over the tuples that hold a new, now frequent annotation.
+    must have grown: candidates are what T gains beyond the stored, counted over the tuples that the index names for the
+    new annotations that are frequent now.
     """
-    d = clean_delta(s, delta)
-    if d.isEmpty():
+    touched = touched_tuples(s, delta)
+    if touched.isEmpty():
         return s
+    d = durable(touched.select("tid", F.explode("own").alias("ann")), "delta")
     freq = update_ann_freq(s.ann_freq, d)
-    hot = durable(_frequent(freq.join(m.small(d.select("ann").distinct()), "ann", "left_semi"), s.total, s.min_support).select("ann"), "hot")
-    att = durable(s.att.unionByName(d), "att")
-    touched = durable(s.txn.join(d.select("tid").distinct(), "tid", "left_semi"), "touched")
-
-    # Data => annotation: a pair gains one tuple for each new attachment of its annotation.
-    pairs = _add(s.pairs, count_pairs(touched, d, s.pairs), ["ann", "pattern"])
-    rows = touched.join(d.join(m.small(hot), "ann", "left_semi"), "tid").select("tid", "ann", F.array().cast("array<string>").alias("pattern"), F.col("items").alias("rest"))
-    known, cand = m.small(s.data.select("pattern")), None
-    for _ in range(s.max_len):
-        rows = m._grow(rows, ["ann"]).join(known, "pattern", "left_semi")
-        c = rows.select("ann", "pattern").distinct()
-        cand = c if cand is None else cand.unionByName(c)
-    cand = durable(cand.join(s.pairs, ["ann", "pattern"], "left_anti"), "pair-candidates")
-    new = count_pairs(s.txn, att.join(m.small(hot), "ann", "left_semi"), cand)
-    pairs = durable(pairs.unionByName(_frequent(new, s.total, s.min_support)), "pairs")
-
-    # Annotation sets: before and after images of the touched tuples.
-    keep = d.select("tid").distinct()
-    after, before = (durable(m.annotation_sets(a.join(keep, "tid", "left_semi")), n) for a, n in ((att, "after"), (s.att, "before")))
-    gain = m.count_patterns(after, s.sets, "anns").unionByName(m.count_patterns(before, s.sets, "anns").withColumn("n", -F.col("n")))
-    sets = durable(_add(s.sets, gain, ["pattern"]), "stored-sets")
-    singles = _frequent(freq, s.total, s.min_support).select(F.array("ann").alias("pattern"), "n")
-    sets = durable(sets.where(F.size("pattern") > 1).unionByName(singles), "sets-1")
-    reach = m.annotation_sets(att.join(att.join(m.small(hot), "ann", "left_semi").select("tid").distinct(), "tid", "left_semi"))
-    reach = durable(reach, "holders")
-    gained = d.groupBy("tid").agg(F.collect_set("ann").alias("own"))
-    rows = after.join(gained, "tid").select("tid", "own", F.array().cast("array<string>").alias("pattern"), F.col("anns").alias("rest"))
-    for k in range(1, s.max_len + 2):
-        rows = m._grow(rows, ["own"])
-        if k > 1:
-            c = durable(rows.where(F.arrays_overlap("pattern", "own")).select("pattern").distinct().join(sets, "pattern", "left_anti"), "set-candidates")
-            if not c.isEmpty():
-                sets = durable(sets.unionByName(_frequent(m.count_patterns(reach, c, "anns"), s.total, s.min_support)), f"sets-{k}")
-        # Judged on the state after the batch: prefixes that turned frequent together count.
-        rows = rows.join(m.small(sets.select("pattern")), "pattern", "left_semi")
-    return replace(s, att=att, ann_freq=freq, pairs=pairs, sets=sets)
+    frequent = durable(_frequent(freq, s.total, s.min_support), "frequent-annotations")
+    hot = durable(d.select("ann").distinct().join(m.small(frequent.select("ann")), "ann", "left_semi"), "hot")
+    tables = appended(s, att=d, index=index_part(touched.select(F.explode("own").alias("ann"), "tid", "items")))
+    least = lambda counts: _frequent(counts, s.total, s.min_support)
+    grown = lambda stored, gains, key: stored.join(gains, key, "left").select(*key, (F.col("n") + F.coalesce("g", F.lit(0))).alias("n"))
+
+    key = ["ann", "pattern"]
+    gains = durable(pair_gains(s, touched), "pair-gains")
+    fresh = gains.join(m.small(hot), "ann", "left_semi").join(s.pairs.select(*key), key, "left_anti")
+    new = discovered(holders(tables["index"], hot), fresh, s.pairs, ["ann"], range(1, s.max_len + 1), least)
+    pairs = grown(s.pairs, gains, key)
+    pairs = durable(pairs if new is None else pairs.unionByName(new), "pairs")
+
+    singles = frequent.select(F.array("ann").alias("pattern"), "n")
+    gains = durable(set_gains(s, touched, frequent), "set-gains")
+    fresh = durable(gains.join(s.sets.select("pattern"), "pattern", "left_anti"), "fresh-sets")
+    stored = grown(s.sets.where(F.size("pattern") > 1), gains, ["pattern"]).unionByName(singles)
+    new = None
+    if not fresh.isEmpty():
+        asked = fresh.select(F.explode("pattern").alias("ann")).distinct()
+        held = m.annotation_sets(tables["att"].join(m.small(asked), "ann", "left_semi")).where(F.size("anns") > 1).withColumnRenamed("anns", "items")
+        new = discovered(held, fresh, stored, [], range(2, s.max_len + 2), least)
+    sets = durable(stored if new is None else stored.unionByName(new), "sets")
+    return replace(s, ann_freq=freq, pairs=pairs, sets=sets, **tables)
 
 
 def touched_rows(s: State, delta: DataFrame) -> DataFrame:
     """Work measure: tuples that updating and discovering read, against all tuples."""
     d = clean_delta(s, delta)
-    att = s.att.unionByName(d)
-    hot = _frequent(m.annotation_counts(att).join(d.select("ann").distinct(), "ann", "left_semi"), s.total, s.min_support).select("ann")
-    holders = att.join(hot, "ann", "left_semi").select("tid").distinct()
+    hot = _frequent(update_ann_freq(s.ann_freq, d).join(d.select("ann").distinct(), "ann", "left_semi"), s.total, s.min_support).select("ann")
+    holders = s.index.select("ann", "tid").unionByName(d.select("ann", "tid")).join(hot, "ann", "left_semi").select("tid").distinct()
     return d.agg(F.countDistinct("tid").alias("updated")).withColumn("discovered", F.lit(holders.count()).cast("long")).withColumn("all_tuples", F.lit(s.total).cast("long"))
 
 
@@ -228,13 +312,8 @@ def check_effects(diff: DataFrame, case: str) -> DataFrame:
     want = diff.sparkSession.createDataFrame([e[1:] for e in EFFECTS if e[0] == case], "k string, s string, c string")
     bad = lambda sign, rule: F.when(rule == "d", sign > 0).when(rule == "u", sign < 0).when(rule == "s", sign != 0).otherwise(False)
     j = diff.where("change = 'kept'").withColumn("k", kind).join(F.broadcast(want), "k")
-    new = diff.where("change = 'new'").select(F.lit("any").alias("kind"), F.lit(0).cast("long").alias("n_rules"), F.count(F.lit(1)).over(_all()).alias("n_violations")).limit(1) if case == "case1" else None
+    new = diff.where("change = 'new'").agg(F.count(F.lit(1)).alias("n_violations")).where("n_violations > 0").select(F.lit("any").alias("kind"), F.lit(0).cast("long").alias("n_rules"), "n_violations") if case == "case1" else None
     out = j.groupBy(F.col("k").alias("kind")).agg(F.count(F.lit(1)).alias("n_rules"), F.sum((bad(sup, F.col("s")) | bad(conf, F.col("c"))).cast("long")).alias("n_violations"))
     out = out.unionByName(new) if new is not None else out
     return out.select(F.lit(case).alias("change_case"), "kind", "n_rules", "n_violations")
 
-
-def _all():
-    from pyspark.sql import Window
-
-    return Window.partitionBy(F.lit(1))

@@ -23,11 +23,17 @@ def itemize(relation: DataFrame, columns: list[str], key: str = "tid") -> DataFr
 
 
 def item_dictionary(txn: DataFrame) -> DataFrame:
-    """(item, n, item_id): most frequent first, ids dense."""
-    from pyspark.sql import Window
-
+    """(item, n, item_id): most frequent first, ids dense. Sorted by ranges; a row's id is its place in its range and the
+    rows of the ranges before (one number for each range)."""
     counts = txn.select(F.explode("items").alias("item")).groupBy("item").agg(F.count(F.lit(1)).alias("n"))
-    return counts.withColumn("item_id", F.row_number().over(Window.orderBy(F.desc("n"), "item")))
+    placed = durable(counts.orderBy(F.desc("n"), "item").withColumn("_at", F.monotonically_increasing_id()), "item-places")
+    rows, before, offsets = placed.groupBy(F.shiftright("_at", 33).cast("int").alias("_range")).count().collect(), 0, []
+    for r in sorted(rows):
+        offsets.append((r["_range"], before))
+        before += r["count"]
+    offset = F.broadcast(txn.sparkSession.createDataFrame(offsets, "_range int, _before int"))
+    place = (F.col("_at") - F.shiftleft(F.col("_range").cast("long"), 33)).cast("int")
+    return placed.withColumn("_range", F.shiftright("_at", 33).cast("int")).join(offset, "_range").select("item", "n", (F.col("_before") + place + 1).cast("int").alias("item_id"))
 
 
 def annotation_counts(att: DataFrame) -> DataFrame:

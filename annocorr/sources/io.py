@@ -12,10 +12,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that all executors share: ``spark.checkpoint.dir``; a local one only where that is unset."""
+    """Folder that all executors share: ``spark.checkpoint.dir``. Unset, a temporary one of a single machine's Spark."""
     given = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if given:
         return given.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     chosen = getattr(spark.sparkContext, "_own_state_dir", None)
     if chosen is None:
         chosen = spark.sparkContext._own_state_dir = "file://" + tempfile.mkdtemp(prefix="state-")

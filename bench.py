@@ -55,19 +55,31 @@ def main() -> None:
     out["discover_raw"] = timed(lambda: interesting(m.mine_rules(t, a)).count())
     out["discover_generalized"] = timed(lambda: interesting(g.mine_generalized(t, a, lab)).count())
     out["discover_loosest"] = timed(lambda: interesting(g.mine_generalized(t, a, lab, min_support=Fraction(1, 1000), min_confidence=Fraction(80, 100))).count())
+    for per_mille in (2, 3, 4):
+        out[f"discover_support_{per_mille}"] = timed(lambda: interesting(g.mine_generalized(t, a, lab, min_support=Fraction(per_mille, 1000))).count())  # noqa: B023
     out["discover_tree"] = timed(lambda: m.mine_fptree(t, a, t.count()).count())
-    for share in (20, 100):
+    # Held-out batches of four sizes on three relation sizes, against mining again (B1) and delete-and-reinsert (B2).
+    for share in (20, 40, 100):
         tt, aa = t.where(F.col("tid") % 100 < share), a.where(F.col("tid") % 100 < share)
-        for n in (200, 1600):
-            batch = durable(b.held_out_delta(aa, n), "bench-delta")
-            state = mt.build_state(tt, aa.join(batch, ["tid", "ann"], "left_anti"))
-            out[f"delta_{share}pct_{n}"] = timed(lambda: mt.apply_delta(state, batch).rules().count())
-        out[f"full_{share}pct"] = timed(lambda: m.mine_rules(tt, aa).count())
+        largest = durable(b.held_out_delta(aa, 1600), "bench-delta")
+        state, after = mt.build_state(tt, aa.join(largest, ["tid", "ann"], "left_anti")), None
+        for n in (200, 400, 800, 1600):
+            batch = durable(b.held_out_delta(largest, n), "bench-batch")
+            made: list = []
+            out[f"delta_{share}pct_{n}"] = timed(lambda: made.append(mt.apply_delta(state, batch)) or made[0].rules().count())  # noqa: B023
+            after = made[0]
+        full = m.mine_rules(tt, aa)
+        out[f"full_{share}pct"] = timed(lambda: full.count())  # noqa: B023
+        keep = largest.select("tid").distinct()
+        bare = mt.build_state(tt.join(keep, "tid", "left_anti"), aa.join(keep, "tid", "left_anti"))
+        out[f"reinsert_{share}pct_1600"] = timed(lambda: mt.apply_annotated(bare, tt.join(keep, "tid", "left_semi"), aa.join(keep, "tid", "left_semi")).rules().count())  # noqa: B023
+        cols = ["kind", "lhs", "rhs", "n_both", "n_lhs", "n_rhs"]
+        out[f"differing_{share}pct_1600"] = full.select(cols).exceptAll(after.rules().select(cols)).count() + after.rules().select(cols).exceptAll(full.select(cols)).count()
     new = durable(t.where("tid % 1000 = 3"), "inserts")
-    for n in (10, 1000, 10_000):
+    for n in (10, 100, 1000, 10_000):
         r = durable(synthetic_rules(spark, t, n), "made-rules")
-        for name, f in (("index", rec.match_indexed), ("scan", rec.match_scan)):
-            runs = [timed(lambda: f(new, r).count()) for _ in range(3)]
+        for name, f in (("anchor", rec.match_anchor), ("index", rec.match_indexed), ("scan", rec.match_scan)):
+            runs = [timed(lambda: f(new, r).count()) for _ in range(10)]  # noqa: B023
             out[f"match_{name}_{n}"] = round(sum(runs) / len(runs), 3)
     try:
         from annocorr.llm.catalogue import QUERIES
