@@ -30,6 +30,8 @@ from .graph import components
 CUTS, RUN_ROWS, GROUP_PAIRS = 3, 2000, 256
 #: Pairs of one hub left for each of its rows from which another drawing is tried first.
 OPEN_PAIRS = 64
+#: Ids (of 8 bytes) up to which a list of them is broadcast; beyond, its join shuffles.
+BROADCAST_IDS = 500_000
 #: 64-bit words of the map that every set has at the same size, for a first look in compiled code.
 BRIEF = 8
 
@@ -233,6 +235,11 @@ def _may_link(x: str, y: str, num: int, den: int, brief: bool = False):
     return fits & allow(first) if brief else fits & allow(first) & allow(bits)
 
 
+def few(ids: DataFrame) -> DataFrame:
+    """A list of ids, to be broadcast where it has been counted to be short."""
+    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+
+
 def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """(doc_id, n_shingles, component_id), one row per row of ``docs`` that has an id."""
     sketch = durable(sketches(docs, n, num, den), "sketches")
@@ -252,8 +259,9 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     pairs = durable(hubs.select(F.least("rep", "b").alias("a"), F.greatest("rep", "b").alias("b")).where("a <> b").distinct(), "hub-pairs")
     forget(met, near)
     nodes = durable(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "met-nodes")
-    facts = durable(sketch.select("id", "n_shingles", *[f"m{i}" for i in range(BRIEF)], "map").join(nodes, "id", "left_semi").distinct(), "facts")
-    texts = durable(docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(nodes, "id", "left_semi"), "met-texts")
+    asked = few(nodes)
+    facts = durable(sketch.select("id", "n_shingles", *[f"m{i}" for i in range(BRIEF)], "map").join(asked, "id", "left_semi").distinct(), "facts")
+    texts = durable(docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(asked, "id", "left_semi"), "met-texts")
     forget(sketch)
 
     def tested(asked: DataFrame) -> DataFrame:
