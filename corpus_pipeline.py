@@ -34,10 +34,11 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     ids = docs.agg(F.count(F.lit(1)).alias("rows"), F.count_distinct("doc_id").alias("ids")).first()
     if ids["rows"] == ids["ids"]:
         groups = durable(ngram_join.link_components(docs.select("doc_id", "text"), 5, 8, 10), "near-groups")
-        return docs.join(groups.where("doc_id = component_id").select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
+        # Ids are whole and single here, so what is not dropped stays; the dropped are the shorter list.
+        return docs.join(ngram_join.few(groups.where("doc_id <> component_id").select("doc_id")), "doc_id", "left_anti").select(*docs.columns)
     rows = durable(docs.select(F.struct(*docs.columns).alias("row"), F.monotonically_increasing_id().alias("doc_id"), "text"), "near-rows")
     groups = durable(ngram_join.link_components(rows.select("doc_id", "text"), 5, 8, 10), "near-groups")
-    return rows.join(groups.where("doc_id = component_id").select("doc_id"), "doc_id", "left_semi").select("row.*")
+    return rows.join(ngram_join.few(groups.where("doc_id <> component_id").select("doc_id")), "doc_id", "left_anti").select("row.*")
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
