@@ -71,6 +71,16 @@ def forget(*steps: DataFrame) -> None:
         path.getFileSystem(step.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
+#: Longs of 8 bytes up to which a list is broadcast; beyond, its join shuffles.
+BROADCAST_LONGS = 500_000
+
+
+def few(rows: DataFrame, longs: Column | None = None) -> DataFrame:
+    """A list, to be broadcast where it has been counted to be short; ``longs`` is the size of a row in longs (1)."""
+    size = rows.agg(F.sum(F.lit(1) if longs is None else longs)).first()[0] or 0
+    return F.broadcast(rows) if size <= BROADCAST_LONGS else rows
+
+
 def give_back() -> None:
     """Return a Python worker's free memory to the system: Arrow's pool, and the allocator's where it can be told to."""
     pa.default_memory_pool().release_unused()

@@ -4,7 +4,8 @@ A line's key is the line without ``[\\x20\\x09-\\x0D]`` at both ends, A-Z lower-
 points or more in ``min_docs`` documents or more are dropped from every document but the largest id that holds them.
 Only hashed keys (128 bits) move between tasks for counting, one per document and key, combined before the shuffle;
 only lines of repeated keys are joined, so a line that half the corpus holds is a pre-summed count and one join key that
-adaptive execution may split.
+adaptive execution may split. The lists of keys and of lost positions are broadcast where they have been counted to be
+short (``base.BROADCAST_LONGS``); beyond, lines and texts are shuffled once.
 
 Defined cases: each row is one document, also when ids repeat (then every row of the largest id keeps the line); a
 null id ranks below all others; null or empty text is one empty line, and comes back as it was; extra columns come back
@@ -15,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .base import ascii_lower, durable
+from .base import ascii_lower, durable, few
 
 _STRIP = "".join(map(chr, (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)))
 
@@ -55,14 +56,14 @@ def drop_repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5)
     at = docs.select(*doc, F.explode(F.transform(long_lines, lambda s: F.struct(s["i"].alias("i"), _hash(s["k"]).alias("h")))).alias("l"))
     lost = (
         at.select("_d", "_t", F.col("l.i").alias("i"), F.col("l.h.a").alias("a"), F.col("l.h.b").alias("b"))
-        .join(hot, ["a", "b"])
+        .join(few(hot, F.lit(3)), ["a", "b"])
         .where(F.col("_d") != F.col("keeper"))
         .groupBy("_d", "_t")
         .agg(F.collect_set("i").alias("_lost"))
     )
     lost = durable(lost, "line-losses")
     given = [c for c in docs.columns if c.lower() not in ("_lines", "_dropped")]
-    marked = docs.select(F.struct(*given).alias("row"), *doc).join(lost, ["_d", "_t"], "left")
+    marked = docs.select(F.struct(*given).alias("row"), *doc).join(few(lost, 2 + F.size("_lost")), ["_d", "_t"], "left")
     text, gone = F.col("row.text"), F.coalesce("_lost", F.array().cast("array<int>"))
     lines = lines_of(text)
     # Positions that stay, by one pass over each list.

@@ -24,14 +24,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import Words, durable, forget, give_back, mix, runs_of
+from .base import Words, durable, few, forget, give_back, mix, runs_of
 from .graph import components
 
 CUTS, RUN_ROWS, GROUP_PAIRS = 3, 2000, 256
 #: Pairs of one hub left for each of its rows from which another drawing is tried first.
 OPEN_PAIRS = 64
-#: Ids (of 8 bytes) up to which a list of them is broadcast; beyond, its join shuffles.
-BROADCAST_IDS = 500_000
 #: 64-bit words of the map that every set has at the same size, for a first look in compiled code.
 BRIEF = 8
 
@@ -235,11 +233,6 @@ def _may_link(x: str, y: str, num: int, den: int, brief: bool = False):
     return fits & allow(first) if brief else fits & allow(first) & allow(bits)
 
 
-def few(ids: DataFrame) -> DataFrame:
-    """A list of ids, to be broadcast where it has been counted to be short."""
-    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-
-
 def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """(doc_id, n_shingles, component_id), one row per row of ``docs`` that has an id."""
     sketch = durable(sketches(docs, n, num, den), "sketches")
