@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .base import Words, give_back, held_out, mix, powers, prefix_hash, runs_of
+from .base import STEP_SETTINGS, Words, give_back, held_out, mix, powers, prefix_hash, runs_of, settings
 
 BITS = 18
 _shape = np.arange(256, dtype=np.uint64) + 1
@@ -158,8 +158,11 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", max_labell
     def slots(batches):
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column("_id"), b.column("_y"), pa.array(indicators(b.column("text")), pa.list_(pa.int32()))], ["_id", "_y", "slots"])
+            give_back()
 
-    got = labelled_sample(docs, labels, label, max_labelled).mapInArrow(slots, "_id long, _y int, slots array<int>").toArrow().sort_by([("_id", "ascending"), ("_y", "ascending")])
+    with settings(docs.sparkSession, STEP_SETTINGS):
+        got = labelled_sample(docs, labels, label, max_labelled).mapInArrow(slots, "_id long, _y int, slots array<int>").toArrow()
+    got = got.sort_by([("_id", "ascending"), ("_y", "ascending")])
     flat = got.column("slots").combine_chunks()
     return fit([np.asarray(x.values) for x in flat] if got.num_rows else [], got.column("_y").to_pylist())
 
