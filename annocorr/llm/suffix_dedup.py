@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .base import Words, durable, forget, give_back, mix, powers, prefix_hash
+from .base import Words, durable, few, forget, give_back, mix, powers, prefix_hash
 
 #: Units of an anchor string and of a window: bytes, and words of a passage.
 GRAM, GRAM_WORDS, PASSAGE = 32, 8, 51
@@ -208,25 +208,28 @@ def shared_passages(group: list[dict], passage: int) -> list[list[tuple[int, int
 
 
 def class_repeats(spans: DataFrame, width: int, passage: int) -> DataFrame:
-    """From spans with their class, sorted by (k, h, piece): repeated offsets, and digests of windows where pieces > 1."""
-    names = [*CLASS, "d", "t", "lo", "hi", "digest", "multi"]
-    schema = pa.schema([("k", pa.int8()), ("h", pa.int64()), ("s", pa.int32()), ("e", pa.int32()), ("g", pa.int64()), ("d", pa.int64()), ("t", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32()), ("digest", pa.binary()), ("multi", pa.bool_())])
+    """From spans with their class, sorted by (k, h, piece): repeated offsets, and digests of windows where pieces > 1.
+
+    A class with ``multi`` repeats in full, so only its digests are told.
+    """
+    names = [*CLASS, "d", "t", "x", "n", "multi", "lo", "hi", "digest"]
+    schema = pa.schema([("k", pa.int8()), ("h", pa.int64()), ("s", pa.int32()), ("e", pa.int32()), ("g", pa.int64()), ("d", pa.int64()), ("t", pa.int64()), ("x", pa.int32()), ("n", pa.int64()), ("multi", pa.bool_()), ("lo", pa.int32()), ("hi", pa.int32()), ("digest", pa.binary())])
 
     def rows(group: list[dict]):
-        ids = [(*(r[c] for c in CLASS), r["d"], r["t"]) for r in group]
+        ids = [tuple(r[c] for c in names[:10]) for r in group]
         if len(group) > 1:
             words = group[0]["k"] == WORDS
             found = shared_passages(group, passage) if words else repeated_offsets([r["span"] for r in group], [r["s"] for r in group], [r["e"] for r in group], width)
-            for k, runs in zip(ids, found):
-                for lo, hi in runs:
-                    yield (*k, lo, hi, None, None)
+            for r, k, runs in zip(group, ids, found):
+                for lo, hi in () if r["multi"] else runs:
+                    yield (*k, lo, hi, None)
         if group[0]["pieces"] > 1:
             for r, k in zip(group, ids):
                 windows = window_hashes(r["span"], passage) if r["k"] == WORDS else None
                 for o in range(r["s"], r["e"] + 1):
                     at = o - r["s"]
                     cut = r["span"][at : at + width] if windows is None else windows[at : at + 1].tobytes()
-                    yield (*k, o, o, hashlib.blake2b(cut, digest_size=16).digest(), r["multi"])
+                    yield (*k, o, o, hashlib.blake2b(cut, digest_size=16).digest())
 
     def pack(out):
         return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), schema)], names)
@@ -253,41 +256,64 @@ def class_repeats(spans: DataFrame, width: int, passage: int) -> DataFrame:
         if out:
             yield pack(out)
 
-    return spans.mapInArrow(run, "k byte, h long, s int, e int, g long, d long, t long, lo int, hi int, digest binary, multi boolean")
+    return spans.mapInArrow(run, "k byte, h long, s int, e int, g long, d long, t long, x int, n long, multi boolean, lo int, hi int, digest binary")
+
+
+#: A key that holds one part in so many of all rows is broadcast; there are at most so many of them.
+HEAVY = 1024
+
+
+def joined(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
+    """``rows`` joined with ``keys``, written steps both; ``keys.n`` counts the rows of a key. No task gets a hot key whole."""
+    total = rows.count()
+    heavy, light = keys.where(F.col("n") * HEAVY >= total).drop("n"), keys.where(F.col("n") * HEAVY < total).drop("n")
+    others = rows.join(F.broadcast(heavy.select(*on)), on, "left_anti")
+    return rows.join(F.broadcast(heavy), on).unionByName(others.join(light, on))
 
 
 def covered(docs: DataFrame, width: int = 400, most_classes: int = 16_384, passage: int = PASSAGE) -> DataFrame:
     """(d, t, cuts, passages): byte intervals (a, z) that repeated windows cover, word intervals of shared passages."""
     found = durable(anchor_table(docs, width, passage), "anchors")
-    doc = F.struct("d", "t")
-    classes = found.groupBy(*CLASS).agg(F.count(F.lit(1)).alias("n"), F.min(doc).alias("lo"), F.max(doc).alias("hi"), F.min(F.struct("d", "t", "x", "a", "z")).alias("rep"))
-    multi = F.when(F.col("k") == BYTES, F.col("n") > 1).otherwise(F.col("lo") != F.col("hi"))
-    classes = durable(classes.withColumn("multi", multi), "span-classes")
-    unit = lambda kind: F.when(F.col("k") == BYTES, F.lit(width)).otherwise(F.lit(passage))
-    full = found.join(classes.where("multi").select(*CLASS), CLASS)
-    full = durable(full.select("k", "d", "t", (F.col("x") + F.col("s")).alias("a"), (F.col("x") + F.col("e") + unit("k")).alias("z")).distinct(), "whole-spans")
-    several = classes.groupBy("k", "h").agg(F.count(F.lit(1)).alias("m"), F.min("lo").alias("from"), F.max("hi").alias("to"))
-    several = several.where((F.col("m") > 1) & ((F.col("k") == BYTES) | (F.col("from") != F.col("to")))).select("k", "h", "m")
-    asked = classes.join(durable(several, "several-classes"), ["k", "h"])
+    in_bytes, doc = F.col("k") == BYTES, F.xxhash64("d", "t")
+    count, unlike = F.count(F.lit(1)).alias("n"), F.min(doc) != F.max(doc)
+    unit = F.when(in_bytes, F.lit(width)).otherwise(F.lit(passage))
+    # Anchor strings that stand once, or as words in one document alone, can meet nothing.
+    strings = found.groupBy("k", "h").agg(count, unlike.alias("unlike")).where(F.when(in_bytes, F.col("n") > 1).otherwise(F.col("unlike")))
+    strings = durable(strings.drop("unlike"), "shared-strings")
+    met = durable(joined(found, strings, ["k", "h"]), "shared-anchors")
+    forget(found, strings)
+    # Any member stands for its class; all firsts of a class are of one row, as they are merged side by side.
+    rep = [F.first(c).alias(f"r{c}") for c in ("d", "t", "x", "a", "z")]
+    classes = met.groupBy(*CLASS).agg(count, unlike.alias("unlike"), *rep)
+    classes = durable(classes.withColumn("multi", F.when(in_bytes, F.col("n") > 1).otherwise(F.col("unlike"))).drop("unlike"), "span-classes")
+    # Strings whose classes are all multiple need no comparison.
+    several = classes.groupBy("k", "h").agg(F.count(F.lit(1)).alias("m"), F.count_if(~F.col("multi")).alias("open")).where("m > 1 AND open > 0")
+    several = durable(several.select("k", "h", "m", F.col("m").alias("n")), "several-classes")
+    asked = joined(classes.withColumnRenamed("n", "members"), several, ["k", "h"])
     asked = asked.withColumn("pieces", F.ceil(F.col("m") / most_classes).cast("int")).withColumn("piece", F.pmod(F.xxhash64("g", "s", "e"), "pieces").cast("int"))
-    item = F.struct(*CLASS, "piece", "pieces", "multi", "rep.a", "rep.z")
-    wanted = durable(asked.groupBy("rep.d", "rep.t").agg(F.collect_list(item).alias("w")), "wanted-spans")
-    # Repeated texts have one row each in docs; one of them gives the span.
-    cut = lambda w: F.struct(*[w[c].alias(c) for c in (*CLASS, "piece", "pieces", "multi")], F.substring("b", w["a"] + 1, w["z"] - w["a"]).alias("span"))
-    spans = docs.join(wanted, ["d", "t"]).select("d", "t", F.explode(F.transform("w", cut)).alias("w")).select("d", "t", "w.*").dropDuplicates([*CLASS])
+    item = F.struct(*CLASS, "piece", "pieces", "multi", F.col("members").alias("n"), F.col("rx").alias("x"), F.col("ra").alias("a"), F.col("rz").alias("z"))
+    wanted = durable(asked.groupBy(F.col("rd").alias("d"), F.col("rt").alias("t")).agg(F.collect_list(item).alias("w")), "wanted-spans")
+    forget(several)
+    # Repeated texts have one row each in docs; one of them gives the spans.
+    cut = lambda w: F.struct(*[w[c].alias(c) for c in (*CLASS, "piece", "pieces", "multi", "n", "x")], F.substring("b", w["a"] + 1, w["z"] - w["a"]).alias("span"))
+    spans = docs.join(wanted, ["d", "t"]).select("d", "t", F.transform("w", cut).alias("w")).dropDuplicates(["d", "t"])
+    spans = spans.select("d", "t", F.explode("w").alias("w")).select("d", "t", "w.*")
     spans = spans.repartition("k", "h", "piece").sortWithinPartitions("k", "h", "piece", "d", "t", "s", "e", "g")
     hits = durable(class_repeats(spans, width, passage), "repeats")
     forget(wanted)
-    twice = hits.where("digest IS NOT NULL").groupBy("k", "digest").agg(F.count(F.lit(1)).alias("n"), F.min(doc).alias("lo"), F.max(doc).alias("hi"), F.max("multi").alias("multi"))
-    twice = twice.where(F.when(F.col("k") == BYTES, F.col("n") > 1).otherwise(F.col("multi") | (F.col("lo") != F.col("hi")))).select("k", "digest")
-    runs = hits.where("digest IS NULL").select(*CLASS, "lo", "hi").unionByName(hits.join(twice, ["k", "digest"]).select(*CLASS, "lo", "hi"))
-    # Back from a class to its members, of which those in several documents are known whole.
-    runs = durable(runs.join(classes.where(~F.col("multi")).select(*CLASS), CLASS, "left_semi"), "runs")
-    parts = found.join(runs, CLASS).select("k", "d", "t", (F.col("x") + F.col("lo")).alias("a"), (F.col("x") + F.col("hi") + unit("k")).alias("z"))
+    twice = hits.where("digest IS NOT NULL").groupBy("k", "digest").agg(count, (F.max("multi") | unlike).alias("shared"))
+    twice = twice.where(F.when(in_bytes, F.col("n") > 1).otherwise(F.col("shared"))).select("k", "digest")
+    runs = hits.where("digest IS NULL").drop("digest").unionByName(hits.join(twice, ["k", "digest"]).drop("digest").where("NOT multi"))
+    runs = durable(runs, "runs")
+    # Back from a class to its members: all of a class with multi, and of others the one, or those of one document.
+    full = joined(met, classes.where("multi").select(*CLASS, "n"), CLASS).select("k", "d", "t", (F.col("x") + F.col("s")).alias("a"), (F.col("x") + F.col("e") + unit).alias("z"))
+    part = lambda r: r.select("k", "d", "t", (F.col("x") + F.col("lo")).alias("a"), (F.col("x") + F.col("hi") + unit).alias("z"))
+    within = met.join(few(runs.where("n > 1").select(*CLASS, "lo", "hi"), F.lit(7)), CLASS)
     both = F.struct("a", "z")
-    out = full.unionByName(parts).groupBy("d", "t").agg(F.collect_set(F.when(F.col("k") == BYTES, both)).alias("cuts"), F.collect_set(F.when(F.col("k") == WORDS, both)).alias("passages"))
+    out = full.unionByName(part(runs.where("n = 1"))).unionByName(part(within))
+    out = out.groupBy("d", "t").agg(F.collect_set(F.when(in_bytes, both)).alias("cuts"), F.collect_set(F.when(~in_bytes, both)).alias("passages"))
     out = durable(out, "cuts")
-    forget(found, classes, full, hits, runs)
+    forget(met, classes, hits, runs)
     return out
 
 
