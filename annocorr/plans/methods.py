@@ -373,23 +373,19 @@ VERDICT = "(tid * 29 + nk) % 2 = 0 AND (nk + len) % 4 <> 1"
 
 
 def _new(spark, d):
+    """A batch of inserted tuples."""
     return b.txn(spark, d).where("tid % 10 = 3")
 
 
 for _name, _f in (("match_indexed", "indexed"), ("match_scan", "scan"), ("match_anchor", "anchor")):
 
-    def _match(spark, d, how=_f, tuples=_new):
+    def _match(spark, d, how=_f):
         r = b.interesting_grules(spark, d).where("kind = 'd2a'")
         if how == "anchor":
-            return rec.match_anchor(tuples(spark, d), r, m.item_dictionary(b.txn(spark, d)))
-        return (rec.match_indexed if how == "indexed" else rec.match_scan)(tuples(spark, d), r)
+            return rec.match_anchor(b.txn(spark, d), r, m.item_dictionary(b.txn(spark, d)))
+        return (rec.match_indexed if how == "indexed" else rec.match_scan)(b.txn(spark, d), r)
 
-    def _match_all(spark, d, match=_match):
-        """Rules against every tuple; the query without ``_all`` matches a batch of new tuples."""
-        return match(spark, d, tuples=b.txn)
-
-    query(_name, with_base(" SELECT tid, rule_id, ann FROM hits WHERE tid % 10 = 3", REC_BASE))(_match)
-    query(f"{_name}_all", with_base(" SELECT tid, rule_id, ann FROM hits", REC_BASE))(_match_all)
+    query(_name, with_base(" SELECT tid, rule_id, ann FROM hits", REC_BASE))(_match)
 
 
 @query("recommend_insert", with_base(" SELECT tid, ann, rule_id, status FROM recs WHERE tid % 10 = 3", REC_BASE))

@@ -103,14 +103,8 @@ def join_full_rule_diff(spark, d):
     return b.delta_diff(spark, d).groupBy("kind", "change").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("join_theta_scan_match", with_base(" SELECT rule_id, count(*) AS n FROM hits WHERE tid % 10 = 3 GROUP BY 1", REC_BASE))
+@query("join_theta_scan_match", with_base(" SELECT rule_id, count(*) AS n FROM hits GROUP BY 1", REC_BASE))
 def join_theta_scan_match(spark, d):
-    return match_scan(_new(spark, d), b.interesting_grules(spark, d).where("kind = 'd2a'")).groupBy("rule_id").agg(F.count(F.lit(1)).alias("n"))
-
-
-@query("join_theta_scan_match_all", with_base(" SELECT rule_id, count(*) AS n FROM hits GROUP BY 1", REC_BASE))
-def join_theta_scan_match_all(spark, d):
-    """Over every tuple; the query without ``_all`` joins a batch of new tuples."""
     return match_scan(b.txn(spark, d), b.interesting_grules(spark, d).where("kind = 'd2a'")).groupBy("rule_id").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -396,21 +390,13 @@ def sql_udf_item(spark, d):
     return spark.sql("SELECT item_key('nation', nation) AS item, count(*) AS n FROM orders9_view GROUP BY 1")
 
 
-@query("udtf_subsets", with_base(" SELECT x.item || '&' || y.item AS pair, count(*) AS n FROM di x JOIN di y ON x.tid = y.tid AND x.item < y.item WHERE x.tid % 20 = 0 GROUP BY 1"))
+@query("udtf_subsets", with_base(" SELECT x.item || '&' || y.item AS pair, count(*) AS n FROM di x JOIN di y ON x.tid = y.tid AND x.item < y.item GROUP BY 1"))
 def udtf_subsets(spark, d):
     spark.udtf.register("candidate_pairs", udfs.CandidatePairs)
-    b.txn(spark, d).where("tid % 20 = 0").createOrReplaceTempView("txn_view")
+    b.txn(spark, d).createOrReplaceTempView("txn_view")
     return spark.sql("SELECT pair, count(*) AS n FROM txn_view, LATERAL candidate_pairs(items) GROUP BY pair")
 
 
-@query("udtf_subsets_all", with_base(" SELECT x.item || '&' || y.item AS pair, count(*) AS n FROM di x JOIN di y ON x.tid = y.tid AND x.item < y.item GROUP BY 1"))
-def udtf_subsets_all(spark, d):
-    """Pairs of every tuple; the query without ``_all`` counts a twentieth of them."""
-    spark.udtf.register("candidate_pairs", udfs.CandidatePairs)
-    b.txn(spark, d).createOrReplaceTempView("txn_all_view")
-    return spark.sql("SELECT pair, count(*) AS n FROM txn_all_view, LATERAL candidate_pairs(items) GROUP BY pair")
-
-
 @query("udaf_ann_union", with_base(" SELECT region, string_agg(DISTINCT ann, '|' ORDER BY ann) AS anns FROM o9 JOIN att USING (tid) WHERE ann LIKE 'ref:%' GROUP BY 1"))
 def udaf_ann_union(spark, d):
     j = b.relation(spark, d).join(b.att(spark, d).where("ann LIKE 'ref:%'"), "tid").select("region", "ann").distinct()

@@ -34,12 +34,10 @@ def test_matchers_and_pairs_of_every_tuple(spark):
     brute = sorted((t, i, a) for t, items in txn for i, a, lhs in rules if lhs <= items)
     assert {t % 10 for t, _, _ in brute} == set(range(10))
     made = {}
-    for name in ("match_indexed_all", "match_scan_all", "match_anchor_all", "join_theta_scan_match_all", "udtf_subsets_all"):
+    for name in ("match_indexed", "match_scan", "match_anchor", "join_theta_scan_match", "udtf_subsets"):
         df = e.queries()[name](spark, d)
         sql = con.sql(e.oracle_sql()[name])
         made[name] = sorted(map(tuple, df.select(*sql.columns).collect()))
         assert made[name] == sorted(sql.fetchall())
-    assert made["match_scan_all"] == made["match_anchor_all"] == made["match_indexed_all"] == brute
-    assert made["udtf_subsets_all"] == sorted(map(tuple, e.queries()["arr_explode_subsets"](spark, d).collect()))
-    old = {n: e.queries()[n](spark, d).count() for n in ("match_scan", "udtf_subsets")}
-    print("rows:", {k: len(v) for k, v in made.items()}, "batch:", old, "pairs:", sum(n for _, n in made["udtf_subsets_all"]), e.queries()["udtf_subsets"](spark, d).groupBy().sum("n").first()[0])
+    assert made["match_scan"] == made["match_anchor"] == made["match_indexed"] == brute
+    assert made["udtf_subsets"] == sorted(map(tuple, e.queries()["arr_explode_subsets"](spark, d).collect()))
