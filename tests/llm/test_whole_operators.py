@@ -48,3 +48,20 @@ def test_repeated_query_rows_keep_all_neighbours(spark):
     rows = [(i, rng.standard_normal(8).tolist()) for i in range(60)]
     got = ann_scan.digest(spark.createDataFrame(rows + [rows[20]], "vec_id long, embedding array<double>")).where("query_id = 20").collect()
     assert len({r.vec_id for r in got}) == len(got) == 20
+
+
+def test_queries_of_a_list_are_compared_together():
+    rng = np.random.default_rng(3)
+    x, k = rng.standard_normal((1200, 40)), 20
+    x[100:160] = x[5]
+    ids, asked = np.arange(1200), np.arange(0, 1200, 20)
+    near, got = np.full((60, k), np.inf), [set() for _ in asked]
+    for lo in range(0, 1200, 400):  # one call for all queries
+        for r, c in zip(*ann_scan.scan(ids[lo : lo + 400], x[lo : lo + 400], asked, x[asked], near, k)):
+            got[r].add(c + lo)
+    far = ((x[asked][:, None] - x) ** 2).sum(2)
+    far[np.arange(60), asked] = np.inf
+    want = np.argsort(far, axis=1, kind="stable")[:, :k]
+    hit = [len({far[i, c] for c in got[i]} & {far[i, c] for c in want[i]}) / len({far[i, c] for c in want[i]}) for i in range(60)]
+    assert np.mean(hit) > 0.97 and all(q not in g for q, g in zip(asked, got))
+    assert ann_scan.packed(np.array([3, 4, 0, 9, 1, 2]), 8).tolist() == [0, 0, 0, 1, 2, 2]
