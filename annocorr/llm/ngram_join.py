@@ -21,13 +21,14 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .base import Words, durable, few, forget, give_back, mix, runs_of
 from .graph import components
 
-CUTS, RUN_ROWS, GROUP_PAIRS = 3, 2000, 256
+CUTS, RUN_ROWS, FILED_ROWS, GROUP_PAIRS, PIECE_ROWS = 3, 2000, 50_000, 256, 4096
 #: Pairs of one hub left for each of its rows from which another drawing is tried first.
 OPEN_PAIRS = 64
 #: 64-bit words of the map that every set has at the same size, for a first look in compiled code.
@@ -113,19 +114,41 @@ def _lists(values: list[np.ndarray]) -> pa.ListArray:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([np.zeros(0, np.int64), *values])))
 
 
-def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """(id, n_shingles, k1, k2, m0.., map, keys, met_keys, met_hubs) of each row with an id; k1, k2 name the set.
+def names_of(s: np.ndarray, i: int) -> tuple[int, int]:
+    """Two hashes that name a set; an empty one is named by its id."""
+    return (0, i) if not len(s) else (int(mix(s).sum(dtype=np.uint64).view(np.int64)), int(mix(s ^ np.uint64(0x5555)).sum(dtype=np.uint64).view(np.int64)))
 
-    Keys are combined within a run of rows before any shuffle: of equal sets the smallest id files, and of the sets
-    under one key the smallest id files it (``keys``), while the others note it as met there.
-    """
+
+def given(docs: DataFrame) -> DataFrame:
+    return docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+
+
+def sketches(docs: DataFrame, n: int) -> DataFrame:
+    """(id, n_shingles, k1, k2, m0.., map) of each row with an id; k1, k2 name the set."""
     brief = [f"m{i}" for i in range(BRIEF)]
-    names = ["id", "n_shingles", "k1", "k2", *brief, "map", "keys", "met_keys", "met_hubs"]
 
-    def owned(owner: np.ndarray, values: np.ndarray, rows: int) -> pa.ListArray:
-        order = np.argsort(owner, kind="stable")
-        offsets = np.concatenate(([0], np.cumsum(np.bincount(owner, minlength=rows)))).astype(np.int32)
-        return pa.ListArray.from_arrays(pa.array(offsets), pa.array(values[order]))
+    def run(batches):
+        for b in batches:
+            ids = np.asarray(b.column("doc_id")).tolist()
+            sets = shingle_sets(b.column("text"), n)
+            for at in range(0, len(ids), RUN_ROWS):
+                rows, maps = [], []
+                for i, s in zip(ids[at : at + RUN_ROWS], sets):
+                    rows.append((i, len(s), *names_of(s, i), *bitmap(s, 64 * BRIEF).tolist()))
+                    maps.append(bitmap(s))
+                cols = [pa.array(c, pa.int64()) for c in zip(*rows)]
+                yield pa.RecordBatch.from_arrays([*cols, _lists(maps)], ["id", "n_shingles", "k1", "k2", *brief, "map"])
+            give_back()
+
+    return given(docs).mapInArrow(run, "id long, n_shingles long, k1 long, k2 long, " + "".join(f"{c} long, " for c in brief) + "map array<long>")
+
+
+def filings(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
+    """(key, hub, id): the keys of each set.
+
+    Keys are combined within a run of rows: of equal sets the smallest id files, and of the sets under one key the
+    smallest id files it (its ``hub`` is null), while the others note it as the hub that they met there.
+    """
 
     def run(batches):
         tiles = Tiles(num, den)
@@ -133,53 +156,56 @@ def sketches(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
             ids = np.asarray(b.column("doc_id"))
             sets = shingle_sets(b.column("text"), n)
             for at in range(0, len(ids), RUN_ROWS):
+                filer, keys = {}, {}
                 own_ids = ids[at : at + RUN_ROWS]
-                rows, maps, filer, keys = [], [], {}, {}
                 for k, i in enumerate(own_ids.tolist()):
                     s = next(sets)
-                    own = (0, i) if not len(s) else (int(mix(s).sum(dtype=np.uint64).view(np.int64)), int(mix(s ^ np.uint64(0x5555)).sum(dtype=np.uint64).view(np.int64)))
-                    rows.append((i, len(s), *own, *bitmap(s, 64 * BRIEF).tolist()))
-                    maps.append(bitmap(s))
-                    if len(s) and ((*own, len(s)) not in filer or i < own_ids[filer[*own, len(s)]]):
-                        if (*own, len(s)) not in filer:
-                            keys[*own, len(s)] = filing_keys(s, tiles).view(np.int64)
-                        filer[*own, len(s)] = k
-                owner = np.repeat(list(filer.values()), [len(keys[o]) for o in filer]).astype(np.int64)
-                key = np.concatenate([np.zeros(0, np.int64), *(keys[o] for o in filer)])
-                order = np.lexsort((own_ids[owner], key))
+                    own = (*names_of(s, i), len(s))
+                    if len(s) and (own not in filer or i < own_ids[filer[own]]):
+                        if own not in filer:
+                            keys[own] = filing_keys(s, tiles).view(np.int64)
+                        filer[own] = k
+                # 48 bits of a key: what meets by chance is compared, too, and rows are shorter in the shuffle.
+                owner = np.repeat(own_ids[list(filer.values())], [len(keys[o]) for o in filer]) if filer else own_ids[:0]
+                key = np.concatenate([np.zeros(0, np.int64), *(keys[o] for o in filer)]) & ((1 << 48) - 1)
+                order = np.lexsort((owner, key))
                 owner, key = owner[order], key[order]
                 first = np.concatenate(([True], key[1:] != key[:-1]))[: len(key)]
-                hub = own_ids[owner[np.flatnonzero(first)]][np.cumsum(first) - 1] if len(key) else own_ids[:0]
-                cols = [pa.array(c, pa.int64()) for c in zip(*rows)]
-                yield pa.RecordBatch.from_arrays([*cols, _lists(maps), owned(owner[first], key[first], len(rows)), owned(owner[~first], key[~first], len(rows)), owned(owner[~first], hub[~first], len(rows))], names)
+                hub = pa.array(owner[first][np.cumsum(first) - 1] if len(key) else owner, pa.int64(), mask=first)
+                for lo in range(0, len(key), FILED_ROWS):
+                    yield pa.RecordBatch.from_arrays([pa.array(key[lo : lo + FILED_ROWS]), hub[lo : lo + FILED_ROWS], pa.array(owner[lo : lo + FILED_ROWS], pa.int64())], ["key", "hub", "id"])
             give_back()
 
-    given = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return given.mapInArrow(run, "id long, n_shingles long, k1 long, k2 long, " + "".join(f"{c} long, " for c in brief) + "map array<long>, keys array<long>, met_keys array<long>, met_hubs array<long>")
+    return given(docs).mapInArrow(run, "key long, hub long, id long")
 
 
 def meetings(filed: DataFrame) -> DataFrame:
-    """(key, hub, id) of the keys that several ids filed: every id with the smallest.
+    """(hub, id, near): every id that filed a key with the smallest that did, and (``near``) with the hub met in a run.
 
-    One shuffle of (key, id), sorted and read as a stream that holds one row back.
+    One shuffle, in which those met in a run go by key and hub, so that a key of very many is not in one place; sorted and
+    read as a stream that holds one row back. So keys are never written.
     """
 
     def run(batches):
         held = None
         for b in batches:
+            met = b.column("hub").is_valid()
+            here = b.filter(met)
+            yield pa.RecordBatch.from_arrays([here.column("hub"), here.column("id"), pa.array(np.ones(here.num_rows, bool))], ["hub", "id", "near"])
+            b = b.filter(pc.invert(met))
             key, i = np.asarray(b.column("key")), np.asarray(b.column("id"))
             if not len(key):
                 continue
             if held is not None:
                 key, i = np.concatenate(([held[0]], key)), np.concatenate(([held[1]], i))
             new = np.concatenate(([True], key[1:] != key[:-1]))
-            group = np.cumsum(new) - 1
-            hub = i[new][group]
-            shared = np.bincount(group)[group] > 1
-            held = key[-1], hub[-1]
-            yield pa.RecordBatch.from_arrays([pa.array(x[shared], pa.int64()) for x in (key, hub, i)], ["key", "hub", "id"])
+            top = i[new][np.cumsum(new) - 1]
+            held = key[-1], top[-1]
+            other = top != i
+            yield pa.RecordBatch.from_arrays([pa.array(top[other]), pa.array(i[other]), pa.array(np.zeros(int(other.sum()), bool))], ["hub", "id", "near"])
 
-    return filed.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "key long, hub long, id long")
+    dealt = filed.repartition(F.when(F.col("hub").isNull(), F.col("key")).otherwise(F.xxhash64("key", "hub")))
+    return dealt.sortWithinPartitions("key", "id").mapInArrow(run, "hub long, id long, near boolean").distinct()
 
 
 def exact_links(pairs: DataFrame, texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
@@ -233,36 +259,89 @@ def _may_link(x: str, y: str, num: int, den: int, brief: bool = False):
     return fits & allow(first) if brief else fits & allow(first) & allow(bits)
 
 
+def halved(maps: np.ndarray, words: int) -> np.ndarray:
+    """Maps (rows of words) laid over themselves until they have so many words."""
+    while maps.shape[1] > words:
+        half = maps.shape[1] // 2
+        maps = maps[:, :half] | maps[:, half:]
+    return maps
+
+
+def across_components(rows: DataFrame, num: int, den: int) -> DataFrame:
+    """Distinct (a, b) of one hub, in different components, whose sizes and maps allow a link.
+
+    ``rows``: (hub, low, high, piece, id, c, n_shingles, m0.., map); pairs of the pieces ``low`` and ``high`` are compared
+    in one place, on the maps as they are, so that no row is made of a pair that the maps exclude.
+    """
+
+    def allow(n, m, bits):
+        return (n + m - bits) * den >= (n + m + bits) * num
+
+    def run(t: pa.Table) -> pa.Table:
+        ids, c, n, piece = (np.asarray(t.column(x)) for x in ("id", "c", "n_shingles", "piece"))
+        one = t.column("low")[0].as_py() == t.column("high")[0].as_py()
+        brief = np.stack([np.asarray(t.column(f"m{i}")) for i in range(BRIEF)], 1).view(np.uint64)
+        lists = t.column("map").combine_chunks()
+        flat, start = np.asarray(lists.flatten()).view(np.uint64), np.asarray(lists.offsets) - lists.offsets[0].as_py()
+        words = np.diff(start)
+        a, b = [], []
+        for i in range(len(ids) - 1):
+            j = i + 1 + np.flatnonzero((c[i + 1 :] != c[i]) & (np.minimum(n[i + 1 :], n[i]) * den >= np.maximum(n[i + 1 :], n[i]) * num) & (one | (piece[i + 1 :] != piece[i])))
+            j = j[allow(n[i], n[j], np.bitwise_count(brief[j] ^ brief[i]).sum(1, dtype=np.int64))]
+            for w in np.unique(words[j]).tolist():
+                k = j[words[j] == w]
+                least = min(w, int(words[i]))
+                mine = halved(flat[None, start[i] : start[i + 1]], least)
+                theirs = halved(flat[start[k][:, None] + np.arange(w)], least)
+                k = k[allow(n[i], n[k], np.bitwise_count(theirs ^ mine).sum(1, dtype=np.int64))]
+                a.append(np.minimum(ids[k], ids[i]))
+                b.append(np.maximum(ids[k], ids[i]))
+        none = np.zeros(0, np.int64)
+        return pa.table({"a": np.concatenate([none, *a]), "b": np.concatenate([none, *b])})
+
+    return rows.groupBy("hub", "low", "high").applyInArrow(run, "a long, b long").distinct()
+
+
 def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """(doc_id, n_shingles, component_id), one row per row of ``docs`` that has an id."""
-    sketch = durable(sketches(docs, n, num, den), "sketches")
+    sketch = durable(sketches(docs, n), "sketches")
     # Equal sets are one node, named by the smallest id; empty sets each stand alone (k2 is their id).
     sets = ["k1", "k2", "n_shingles"]
     first = durable(sketch.groupBy(*sets).agg(F.min("id").alias("rep")), "equal-sets")
     known = durable(sketch.select("id", *sets).join(first, sets).select("id", "rep", "n_shingles"), "nodes")
     forget(first)
-    met = durable(meetings(sketch.select(F.explode("keys").alias("key"), "id")), "meetings")
-    near = sketch.select(F.explode(F.arrays_zip("met_keys", "met_hubs")).alias("m"), "id").select(F.col("m.met_keys").alias("key"), F.col("m.met_hubs").alias("hub"), "id")
-    near = durable(near, "met-in-runs")
-    # Sets combined within a run stand with the set that filed for them and, through it, with the hub of their key.
-    lifted = near.join(met.select("key", F.col("hub").alias("top"), F.col("id").alias("hub")), ["key", "hub"]).select(F.col("top").alias("hub"), "id")
-    hubs = met.select("hub", "id").unionByName(near.select("hub", "id")).unionByName(lifted).where("hub <> id").distinct()
+    # Read from the texts again: written keys would be the largest step, beside their shuffle.
+    met = durable(meetings(filings(docs, n, num, den)), "meetings")
+    # Sets combined within a run stand with the set that filed for them and, through it, with the hub of their key (here,
+    # with those of all its keys).
+    lifted = met.where("near").select("hub", "id").join(met.where("NOT near").select(F.col("hub").alias("top"), F.col("id").alias("hub")), "hub").select(F.col("top").alias("hub"), "id")
+    hubs = met.select("hub", "id").unionByName(lifted).where("hub <> id").distinct()
     rep = known.select("id", "rep").distinct()
-    hubs = hubs.join(rep, "id").select("hub", F.col("rep").alias("b")).join(rep.withColumnRenamed("id", "hub"), "hub")
-    pairs = durable(hubs.select(F.least("rep", "b").alias("a"), F.greatest("rep", "b").alias("b")).where("a <> b").distinct(), "hub-pairs")
-    forget(met, near)
+    # Most ids are their own node; those that are not, or not only, are the shorter list.
+    moved = rep.join(rep.where("id <> rep").select("id").distinct(), "id", "left_semi")
+    moved = durable(moved, "moved")
+    as_nodes = lambda rows, c: rows.join(few(moved.select(F.col("id").alias(c), F.col("rep").alias("r")), F.lit(2)), c, "left").withColumn(c, F.coalesce("r", c)).drop("r")
+    hubs = as_nodes(as_nodes(hubs, "id"), "hub")
+    pairs = durable(hubs.select(F.least("hub", "id").alias("a"), F.greatest("hub", "id").alias("b")).where("a <> b").distinct(), "hub-pairs")
+    forget(met, moved)
     nodes = durable(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "met-nodes")
     asked = few(nodes)
     facts = durable(sketch.select("id", "n_shingles", *[f"m{i}" for i in range(BRIEF)], "map").join(asked, "id", "left_semi").distinct(), "facts")
     texts = durable(docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(asked, "id", "left_semi"), "met-texts")
     forget(sketch)
 
+    brief = facts.drop("map")
+
     def tested(asked: DataFrame) -> DataFrame:
-        p, x, y = asked.alias("p"), facts.alias("x"), facts.alias("y")
+        """Sizes and short maps first, which are short rows; whole maps travel for what they let through."""
+        p, x, y = asked.alias("p"), brief.alias("x"), brief.alias("y")
+        ok = p.join(x, F.col("p.a") == F.col("x.id")).join(y, F.col("p.b") == F.col("y.id")).where(_may_link("x", "y", num, den, brief=True))
+        short = durable(ok.select("p.a", "p.b").distinct(), "short-pairs")
+        p, x, y = short.alias("p"), facts.alias("x"), facts.alias("y")
         ok = p.join(x, F.col("p.a") == F.col("x.id")).join(y, F.col("p.b") == F.col("y.id")).where(_may_link("x", "y", num, den))
         bounded = durable(ok.select("p.a", "p.b").distinct(), "bounded-pairs")
         links = durable(exact_links(bounded, texts, n, num, den), "links")
-        forget(bounded)
+        forget(short, bounded)
         return links
 
     def labelled(rows: DataFrame, column: str, name: str) -> DataFrame:
@@ -295,21 +374,21 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
         own = durable(labelled(hub_rows, "id", "c"), "hub-labels")
         each = own.groupBy("hub", "c").agg(F.count(F.lit(1)).alias("m"), F.min(F.struct(F.xxhash64(F.lit(salt), "hub", "id").alias("h"), "id")).alias("x"))
         open_ = each.groupBy("hub").agg(F.sum("m").alias("m"), F.sum(F.col("m") * F.col("m")).alias("same"), F.min(F.struct("x.h", "x.id", "c")).alias("x"), F.count(F.lit(1)).alias("k")).where("k > 1")
-        open_ = durable(open_.select("hub", F.col("x.id").alias("other"), F.col("x.c").alias("co"), ((F.col("m") * F.col("m") - F.col("same")) / 2).alias("left")), "open-hubs")
+        open_ = durable(open_.select("hub", F.col("x.id").alias("other"), F.col("x.c").alias("co"), "m", ((F.col("m") * F.col("m") - F.col("same")) / 2).alias("left")), "open-hubs")
         before, left = left, open_.agg(F.coalesce(F.sum("left"), F.lit(0.0))).first()[0]
         if left <= OPEN_PAIRS * size or before is not None and left > before / 2:
             break
-        asked = own.join(open_, "hub").where("c <> co").select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b")).distinct()
+        asked = own.join(open_.drop("m"), "hub").where("c <> co").select(F.least("id", "other").alias("a"), F.greatest("id", "other").alias("b")).distinct()
         label, salt = joined(tested(asked)), salt + 1
         forget(own, open_)
     if left:
-        brief = facts.select("id", "n_shingles", *[f"m{i}" for i in range(BRIEF)])
-        x = durable(own.join(open_.select("hub"), "hub", "left_semi").join(brief, "id"), "open-nodes")
-        between = (F.col("x.hub") == F.col("y.hub")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.c") != F.col("y.c"))
-        across = x.alias("x").join(x.alias("y"), between & _may_link("x", "y", num, den, brief=True))
-        across = durable(across.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct(), "across-pairs")
-        label = joined(tested(across))
-        forget(x, across)
+        pieces = F.ceil(F.col("m") / PIECE_ROWS).cast("int")
+        rows = own.join(open_.select("hub", pieces.alias("pieces")), "hub").withColumn("piece", F.pmod(F.xxhash64("id"), "pieces").cast("int"))
+        rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("pieces") - 1)))
+        rows = rows.select("hub", "id", "c", "piece", F.least("piece", "other").alias("low"), F.greatest("piece", "other").alias("high"))
+        across = durable(across_components(rows.join(facts, "id"), num, den), "bounded-pairs")
+        label = joined(durable(exact_links(across, texts, n, num, den), "links"))
+        forget(across)
     forget(own, open_, facts, texts, hub_rows, pairs, nodes)
     out = known.join(label.select(F.col("id").alias("rep"), "c"), "rep", "left")
     return out.select(F.col("id").alias("doc_id"), "n_shingles", F.coalesce("c", "rep").alias("component_id"))

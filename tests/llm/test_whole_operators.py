@@ -4,7 +4,9 @@ import string
 
 import numpy as np
 
-from annocorr.llm import ann_scan, hnsw_dedup, surrogates
+from pyspark.sql import functions as F
+
+from annocorr.llm import ann_scan, hnsw_dedup, ngram_join, surrogates
 
 
 def test_no_link_is_lost_to_a_graph_that_misses_it(monkeypatch):
@@ -65,3 +67,20 @@ def test_queries_of_a_list_are_compared_together():
     hit = [len({far[i, c] for c in got[i]} & {far[i, c] for c in want[i]}) / len({far[i, c] for c in want[i]}) for i in range(60)]
     assert np.mean(hit) > 0.97 and all(q not in g for q, g in zip(asked, got))
     assert ann_scan.packed(np.array([3, 4, 0, 9, 1, 2]), 8).tolist() == [0, 0, 0, 1, 2, 2]
+
+
+def test_hub_comparison_makes_rows_of_possible_links_only(spark):
+    rng = np.random.default_rng(5)
+    base = np.unique(rng.integers(0, 1 << 62, 300).astype(np.uint64))
+    sets = [np.unique(np.concatenate((base[rng.random(len(base)) > share], rng.integers(0, 1 << 62, int(share * 300)).astype(np.uint64)))) for share in (0.05, 0.3) * 20] + [base[:90], base[:280]]
+    rows = [(1, i % 3, i, i % 4, len(s), *ngram_join.bitmap(s, 64 * ngram_join.BRIEF).tolist(), ngram_join.bitmap(s).tolist()) for i, s in enumerate(sets)]
+    names = "hub long, piece int, id long, c long, n_shingles long, " + "".join(f"m{i} long, " for i in range(ngram_join.BRIEF)) + "map array<long>"
+    df = spark.createDataFrame(rows, names)
+    spread = df.withColumn("other", F.explode(F.array(*map(F.lit, range(3))))).withColumn("low", F.least("piece", "other")).withColumn("high", F.greatest("piece", "other"))
+    pairs = [(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if i % 4 != j % 4]
+    linked = {(i, j) for i, j in pairs if (both := len(np.intersect1d(sets[i], sets[j]))) * 10 >= 8 * (len(sets[i]) + len(sets[j]) - both)}
+    x, y = df.alias("x"), df.alias("y")
+    allowed = {(r.a, r.b) for r in x.join(y, F.expr("x.id < y.id AND x.c <> y.c")).where(ngram_join._may_link("x", "y", 8, 10)).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).collect()}
+    for given in (spread, df.withColumn("low", F.lit(0)).withColumn("high", F.lit(0))):
+        got = [(r.a, r.b) for r in ngram_join.across_components(given, 8, 10).collect()]
+        assert len(got) == len(set(got)) and set(got) == allowed and linked and linked <= set(got) and len(got) < len(pairs) / 2
