@@ -144,10 +144,11 @@ def sketches(docs: DataFrame, n: int) -> DataFrame:
 
 
 def filings(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """(key, hub, id): the keys of each set.
+    """(key, hub, id, met): the keys of each set.
 
     Keys are combined within a run of rows: of equal sets the smallest id files, and of the sets under one key the
-    smallest id files it (its ``hub`` is null), while the others note it as the hub that they met there.
+    smallest id files it (its ``hub`` is null, and ``met`` says that there are others), while the others note it as the
+    hub that they met there.
     """
 
     def run(batches):
@@ -171,19 +172,21 @@ def filings(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
                 order = np.lexsort((owner, key))
                 owner, key = owner[order], key[order]
                 first = np.concatenate(([True], key[1:] != key[:-1]))[: len(key)]
+                several = np.concatenate((~first[1:], [False]))[: len(key)] | ~first
                 hub = pa.array(owner[first][np.cumsum(first) - 1] if len(key) else owner, pa.int64(), mask=first)
                 for lo in range(0, len(key), FILED_ROWS):
-                    yield pa.RecordBatch.from_arrays([pa.array(key[lo : lo + FILED_ROWS]), hub[lo : lo + FILED_ROWS], pa.array(owner[lo : lo + FILED_ROWS], pa.int64())], ["key", "hub", "id"])
+                    part = slice(lo, lo + FILED_ROWS)
+                    yield pa.RecordBatch.from_arrays([pa.array(key[part]), hub[part], pa.array(owner[part], pa.int64()), pa.array(several[part])], ["key", "hub", "id", "met"])
             give_back()
 
-    return given(docs).mapInArrow(run, "key long, hub long, id long")
+    return given(docs).mapInArrow(run, "key long, hub long, id long, met boolean")
 
 
 def meetings(filed: DataFrame) -> DataFrame:
-    """(hub, id, near): every id that filed a key with the smallest that did, and (``near``) with the hub met in a run.
+    """(hub, id, key, near): every id that filed a key with the smallest that did, and (``near``) with the hub met in a run.
 
     One shuffle, in which those met in a run go by key and hub, so that a key of very many is not in one place; sorted and
-    read as a stream that holds one row back. So keys are never written.
+    read as a stream that holds one row back. So keys are never written, but for those under which a run had several sets.
     """
 
     def run(batches):
@@ -191,21 +194,32 @@ def meetings(filed: DataFrame) -> DataFrame:
         for b in batches:
             met = b.column("hub").is_valid()
             here = b.filter(met)
-            yield pa.RecordBatch.from_arrays([here.column("hub"), here.column("id"), pa.array(np.ones(here.num_rows, bool))], ["hub", "id", "near"])
+            yield pa.RecordBatch.from_arrays([here.column("hub"), here.column("id"), here.column("key"), pa.array(np.ones(here.num_rows, bool))], ["hub", "id", "key", "near"])
             b = b.filter(pc.invert(met))
-            key, i = np.asarray(b.column("key")), np.asarray(b.column("id"))
+            key, i, several = np.asarray(b.column("key")), np.asarray(b.column("id")), b.column("met").to_numpy(zero_copy_only=False)
             if not len(key):
                 continue
             if held is not None:
-                key, i = np.concatenate(([held[0]], key)), np.concatenate(([held[1]], i))
+                key, i, several = np.concatenate(([held[0]], key)), np.concatenate(([held[1]], i)), np.concatenate(([False], several))
             new = np.concatenate(([True], key[1:] != key[:-1]))
             top = i[new][np.cumsum(new) - 1]
             held = key[-1], top[-1]
             other = top != i
-            yield pa.RecordBatch.from_arrays([pa.array(top[other]), pa.array(i[other]), pa.array(np.zeros(int(other.sum()), bool))], ["hub", "id", "near"])
+            yield pa.RecordBatch.from_arrays([pa.array(top[other]), pa.array(i[other]), pa.array(key[other], mask=~several[other].astype(bool)), pa.array(np.zeros(int(other.sum()), bool))], ["hub", "id", "key", "near"])
 
     dealt = filed.repartition(F.when(F.col("hub").isNull(), F.col("key")).otherwise(F.xxhash64("key", "hub")))
-    return dealt.sortWithinPartitions("key", "id").mapInArrow(run, "hub long, id long, near boolean").distinct()
+    return dealt.sortWithinPartitions("key", "id").mapInArrow(run, "hub long, id long, key long, near boolean").distinct()
+
+
+def under_keys(met: DataFrame) -> DataFrame:
+    """Distinct (hub, id): each set with the smallest id under each of its keys.
+
+    Those met in a run stand with the smallest id of the key that they met under, not with those of all keys of their
+    run's hub: these would be as many as its sets times its keys.
+    """
+    tops = met.where("NOT near AND key IS NOT NULL").select("key", F.col("id").alias("hub"), F.col("hub").alias("top"))
+    near = met.where("near").select("key", "hub", "id").join(tops, ["key", "hub"], "left").select(F.coalesce("top", "hub").alias("hub"), "id")
+    return met.where("NOT near").select("hub", "id").unionByName(near).where("hub <> id").distinct()
 
 
 def exact_links(pairs: DataFrame, texts: DataFrame, n: int, num: int, den: int) -> DataFrame:
@@ -312,10 +326,7 @@ def link_components(docs: DataFrame, n: int = 5, num: int = 8, den: int = 10) ->
     forget(first)
     # Read from the texts again: written keys would be the largest step, beside their shuffle.
     met = durable(meetings(filings(docs, n, num, den)), "meetings")
-    # Sets combined within a run stand with the set that filed for them and, through it, with the hub of their key (here,
-    # with those of all its keys).
-    lifted = met.where("near").select("hub", "id").join(met.where("NOT near").select(F.col("hub").alias("top"), F.col("id").alias("hub")), "hub").select(F.col("top").alias("hub"), "id")
-    hubs = met.select("hub", "id").unionByName(lifted).where("hub <> id").distinct()
+    hubs = under_keys(met)
     rep = known.select("id", "rep").distinct()
     # Most ids are their own node; those that are not, or not only, are the shorter list.
     moved = rep.join(rep.where("id <> rep").select("id").distinct(), "id", "left_semi")

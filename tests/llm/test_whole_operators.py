@@ -1,8 +1,10 @@
 """Corpus operators lose nothing: cases in which an earlier form gave less than the whole result."""
+import random
 import re
 import string
 
 import numpy as np
+import pyarrow as pa
 
 from pyspark.sql import functions as F
 
@@ -84,3 +86,31 @@ def test_hub_comparison_makes_rows_of_possible_links_only(spark):
     for given in (spread, df.withColumn("low", F.lit(0)).withColumn("high", F.lit(0))):
         got = [(r.a, r.b) for r in ngram_join.across_components(given, 8, 10).collect()]
         assert len(got) == len(set(got)) and set(got) == allowed and linked and linked <= set(got) and len(got) < len(pairs) / 2
+
+
+def test_sets_meet_the_hub_of_their_keys_alone(spark, monkeypatch):
+    """Runs of near copies: pairs are those of a key with its smallest id, not every set of a run with all hubs of the run's."""
+    r = random.Random(8)
+    base = [f"w{i}" for i in range(60)]
+    rows = []
+    for i in range(160):
+        t = list(base)
+        for _ in range(r.randrange(1, 4)):
+            t[r.randrange(60)] = f"x{r.randrange(10**6)}"
+        rows.append((i, " ".join(t)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    steps, durable = {}, ngram_join.durable
+
+    def noted(df, name):
+        out = durable(df, name)
+        if name == "hub-pairs":
+            steps[name] = {(x.a, x.b) for x in out.collect()}
+        return out
+
+    monkeypatch.setattr(ngram_join, "durable", noted)
+    ngram_join.link_components(docs, 5, 8, 10).count()
+    under: dict[int, set[int]] = {}
+    for (i, _), s in zip(rows, ngram_join.shingle_sets(pa.array([t for _, t in rows]), 5)):
+        for key in (ngram_join.filing_keys(s, ngram_join.Tiles(8, 10)).view(np.int64) & ((1 << 48) - 1)).tolist():
+            under.setdefault(key, set()).add(i)
+    assert steps["hub-pairs"] == {(min(ids), i) for ids in under.values() for i in ids if i != min(ids)}
