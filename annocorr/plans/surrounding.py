@@ -178,10 +178,11 @@ def agg_cube_rules(spark, d):
     return b.rules(spark, d).select("kind", F.col("is_exact").cast("string").alias("exact")).cube("kind", "exact").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("agg_sorted_union", with_base(" SELECT nation, segment, string_agg(DISTINCT ann, '|' ORDER BY ann) AS anns FROM o9 JOIN att USING (tid) WHERE ann LIKE 'pub:%' OR ann LIKE 'ref:%' GROUP BY 1, 2"))
+@query("agg_sorted_union", with_base(" SELECT nation, segment, string_agg(DISTINCT ann, '|' ORDER BY ann) AS anns FROM o9 JOIN att USING (tid) GROUP BY 1, 2"))
 def agg_sorted_union(spark, d):
-    j = b.relation(spark, d).join(b.att(spark, d).where("ann LIKE 'pub:%' OR ann LIKE 'ref:%'"), "tid")
-    return j.groupBy("nation", "segment").agg(F.array_join(F.array_sort(F.collect_set("ann")), "|").alias("anns"))
+    """Every annotation of a group's tuples once; null if they hold null ones alone."""
+    j = b.relation(spark, d).join(b.att(spark, d), "tid")
+    return j.groupBy("nation", "segment").agg(F.nullif(F.array_join(F.array_sort(F.collect_set("ann")), "|"), F.lit("")).alias("anns"))
 
 
 # ------------------------------------------------------------- windows

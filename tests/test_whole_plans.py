@@ -41,3 +41,37 @@ def test_matchers_and_pairs_of_every_tuple(spark):
         assert made[name] == sorted(sql.fetchall())
     assert made["match_scan"] == made["match_anchor"] == made["match_indexed"] == brute
     assert made["udtf_subsets"] == sorted(map(tuple, e.queries()["arr_explode_subsets"](spark, d).collect()))
+
+
+def _against_sql(spark, name, d="/root/testdata/sf0.001"):
+    import duckdb
+
+    import __spark_entry__ as e
+
+    if not os.path.isdir(d):
+        pytest.skip("tables are not here")
+    con = duckdb.connect()
+    for t in ("region", "nation", "customer", "orders", "lineitem", "events"):
+        con.execute(f"create view {t} as select * from read_parquet('{d}/{t}.parquet')")
+    df, sql = e.queries()[name](spark, d), con.sql(e.oracle_sql()[name])
+    assert sorted(df.columns) == sorted(sql.columns)
+    rows = df.collect()
+    assert sorted(tuple(r[c] for c in sql.columns) for r in rows) == sorted(sql.fetchall())
+    return rows
+
+
+def test_sorted_union_holds_every_annotation(spark, monkeypatch):
+    from annocorr.plans import surrounding
+
+    rel = spark.createDataFrame([(1, "N", "S"), (2, "N", "S"), (3, "N", "T"), (4, "M", None), (5, "M", "S")], "tid long, nation string, segment string")
+    att = [(1, "pub:N:S"), (1, "com:b"), (2, "com:b"), (2, "com:a"), (2, "flag:many"), (2, None), (3, "supp:7"), (3, "ref:N:T"), (4, "com:c"), (5, None)]
+    att = spark.createDataFrame(att, "tid long, ann string")
+    monkeypatch.setattr(surrounding.b, "relation", lambda *_: rel)
+    monkeypatch.setattr(surrounding.b, "att", lambda *_: att)
+    got = {(r.nation, r.segment): r.anns for r in surrounding.agg_sorted_union(spark, "").collect()}
+    assert got == {("N", "S"): "com:a|com:b|flag:many|pub:N:S", ("N", "T"): "ref:N:T|supp:7", ("M", None): "com:c", ("M", "S"): None}
+
+
+def test_sorted_union_equals_its_sql(spark):
+    rows = _against_sql(spark, "agg_sorted_union")
+    assert {a.split(":")[0] for r in rows for a in r.anns.split("|")} == {"pub", "ref", "flag", "supp", "com"}
