@@ -75,3 +75,26 @@ def test_sorted_union_holds_every_annotation(spark, monkeypatch):
 def test_sorted_union_equals_its_sql(spark):
     rows = _against_sql(spark, "agg_sorted_union")
     assert {a.split(":")[0] for r in rows for a in r.anns.split("|")} == {"pub", "ref", "flag", "supp", "com"}
+
+
+def test_evidence_shows_each_rule_with_four_measures(spark, monkeypatch):
+    from annocorr.functions.measures import with_measures
+
+    rules = [("d2a", "b:1&c:2", "x", 19, 20, 25, 1000), ("d2a", "a:1", "x", 40, 40, 50, 1000), ("d2a", "b:1", "y", 3, 4, 5, 1000), ("a2a", "x", "y", 3, 4, 5, 1000)]
+    rules = with_measures(spark.createDataFrame(rules, "kind string, lhs string, rhs string, n_both long, n_lhs long, n_rhs long, n_total long"))
+    ids = {(r.kind, r.lhs): r.rule_id for r in rules.collect()}
+    recs = [(1, "x", ids["d2a", "b:1&c:2"], "pending"), (1, "x", ids["d2a", "a:1"], "pending"), (2, "y", ids["d2a", "b:1"], "pending")]
+    recs = spark.createDataFrame(recs, "tid long, ann string, rule_id string, status string")
+    monkeypatch.setattr(methods.b, "recommendations", lambda *_: recs)
+    monkeypatch.setattr(methods.b, "interesting_grules", lambda *_: rules)
+    got = {(r.tid, r.ann): (r.n_rules, r.best_confidence, r.rules) for r in methods.evidence(spark, "").collect()}
+    assert got == {
+        (1, "x"): (2, 1.0, "a:1 0.040000 1.000000 20.000000 inf|b:1&c:2 0.019000 0.950000 38.000000 19.500000"),
+        (2, "y"): (1, 0.75, "b:1 0.003000 0.750000 150.000000 3.980000"),
+    }
+
+
+def test_evidence_equals_its_sql(spark):
+    rows = _against_sql(spark, "evidence")
+    assert rows and all(len(r.rules.split("|")) == r.n_rules for r in rows)
+    assert all(len(one.split(" ")) == 5 for r in rows for one in r.rules.split("|"))
